@@ -30,7 +30,23 @@ SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS B
 FROM doc d LEFT JOIN places USING (doc_id) LEFT JOIN ids USING (doc_id)"""
 
 
+def jaccard(width: int = 3, num: int = 90, den: int = 100, table: str = "documents") -> str:
+    return f"""
+WITH RECURSIVE doc AS (SELECT doc_id, {_words("text", _NONSPACE)} AS w FROM {table}),
+sh AS (
+  SELECT DISTINCT doc_id, s FROM (
+    SELECT doc_id, array_to_string(w[k:k + {width - 1}], ' ') AS s FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - {width - 1}, 1) + 1)) AS k FROM doc WHERE len(w) > 0))),
+n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY doc_id),
+common AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sh a JOIN sh b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2),
+link AS (SELECT a, b FROM common JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE {den} * c >= {num} * (x.n + y.n - c)),
+both_ways AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
+reach(doc_id, other) AS (SELECT doc_id, doc_id FROM doc UNION SELECT r.doc_id, l.b FROM reach r JOIN both_ways l ON r.other = l.a)
+SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, min(r.other) AS component_id
+FROM doc d LEFT JOIN n USING (doc_id) JOIN reach r ON r.doc_id = d.doc_id GROUP BY 1, 2"""
+
+
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_decontaminate": decontamination(),
+        "op2_parity_join": jaccard(),
     }
