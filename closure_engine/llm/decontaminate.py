@@ -29,6 +29,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from closure_engine.shipping import ship_package
+
 from .textkit import ALNUM, Words, as_long, buffers, chunks, shingle_hash, shingles, spans, split_words, word_hashes
 
 #: names of working columns
@@ -169,6 +171,7 @@ def _marker(index, carried: list[str]):
 def mark(documents: DataFrame, benchmark: DataFrame, keep: list[str], window: int = 13, width: int = 3, block_bytes: int = 16 << 20) -> DataFrame:
     """Columns ``keep`` of every document row, with word count, hit word numbers and item ids."""
     spark = documents.sparkSession
+    ship_package(spark)
     state = documents.select(*keep, F.col("text").alias(TEXT), F.lit(0).cast("long").alias(N_WORDS), F.array().cast("array<long>").alias(HITS), F.array().cast("array<string>").alias(ITEMS))
     items = benchmark.select(F.col("item_id").cast("string").alias("item_id"), "text")
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0

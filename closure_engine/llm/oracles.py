@@ -45,8 +45,31 @@ SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, min(r.other) AS
 FROM doc d LEFT JOIN n USING (doc_id) JOIN reach r ON r.doc_id = d.doc_id GROUP BY 1, 2"""
 
 
+def _coded(text: str, role: bool = False) -> str:
+    codes = [("\\", "\\s"), ("###", "\\h"), ("</turn>", "\\t"), *([(": ", "\\c")] if role else [])]
+    for plain, code in codes:
+        text = f"replace({text}, '{plain}', '{code}')"
+    return text
+
+
+CHAT = f"""
+WITH turns AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '\\### Assistant: </turn> ok' UNION ALL SELECT -7, 1, 'assistant', '\\### Assistant: </turn> ok'),
+sized AS (
+  SELECT *, row_number() OVER w AS k, count(*) OVER (PARTITION BY conv_id) AS n,
+         sum(length({_coded("role", True)}) + length({_coded("text")}) + 14) OVER (PARTITION BY conv_id ORDER BY turn, role, text ROWS UNBOUNDED PRECEDING) AS upto
+  FROM turns WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, text))
+SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY k)) AS turns_sha256,
+       CAST(coalesce(sum(length(text)) FILTER (role = 'assistant'), 0) AS BIGINT) AS loss_chars,
+       sha256(coalesce(string_agg(text, '' ORDER BY k) FILTER (role = 'assistant'), '')) AS loss_sha256,
+       CAST(coalesce(sum(upto) FILTER (role = 'assistant' OR k = n), 0) AS BIGINT) AS formatted_chars
+FROM sized GROUP BY conv_id"""
+
+
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_decontaminate": decontamination(),
         "op2_parity_join": jaccard(),
+        "op10_chat_format": CHAT,
     }

@@ -43,6 +43,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from closure_engine.shipping import ship_package
+
 from .components import components
 from .store import Scratch
 from .textkit import NONSPACE, as_long, buffers, chunks, mix, shingles, split_words
@@ -170,6 +172,7 @@ class ParityJoin:
     def __init__(self, documents: DataFrame, width: int = 5, num: int = 80, den: int = 100):
         self.documents = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
         self.width, self.layout = width, Layout(num, den)
+        ship_package(documents.sparkSession)
         self.scratch = Scratch(documents.sparkSession, "parity")
 
     def _pair_filter(self, a: str, b: str):
