@@ -67,9 +67,51 @@ SELECT conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text |
 FROM sized GROUP BY conv_id"""
 
 
+URLS = r"""
+WITH u AS (
+  SELECT page_id, translate(regexp_extract(coalesce(url, ''), '^(?s:.*?)://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+         regexp_extract(coalesce(url, ''), '^(?s:.*?)://[^/?#]*([^?#]*)', 1) AS path FROM pages),
+r(rule, rule_host, rule_path, verdict) AS (VALUES ('org/', 'org', '/', 'allow'), ('example.org/es/', 'example.org', '/es/', 'block'), ('example.org/en/1', 'example.org', '/en/1', 'block'), ('com/fr/', 'com', '/fr/', 'allow'), ('com/de/', 'com', '/de/', 'block')),
+best AS (
+  SELECT page_id, host, path, arg_max(rule, length(rule)) AS rule, arg_max(verdict, length(rule)) AS verdict
+  FROM u JOIN r ON (host = rule_host OR host LIKE '%.' || rule_host) AND starts_with(path, rule_path) GROUP BY ALL)
+SELECT u.page_id, u.host, u.path, best.rule,
+       coalesce(best.verdict, CASE WHEN u.host = '' OR regexp_matches(u.host, 'spam|pills|casino') OR regexp_matches(u.path, '/(login|cart)/') THEN 'block' ELSE 'allow' END) AS verdict
+FROM u LEFT JOIN best USING (page_id, host, path)"""
+
+
+def vectors(table: str = "embeddings") -> str:
+    return f"""
+WITH RECURSIVE v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM {table}),
+ok AS (SELECT * FROM v WHERE label IS NOT NULL AND e IS NOT NULL AND len(list_filter(e, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0 AND len(list_filter(e, lambda x: x <> 0)) > 0),
+link AS (SELECT a.vec_id AS a, b.vec_id AS b FROM ok a JOIN ok b ON a.label = b.label AND a.vec_id <> b.vec_id AND len(a.e) = len(b.e) AND list_cosine_similarity(a.e, b.e) >= 0.93),
+reach(vec_id, other) AS (SELECT vec_id, vec_id FROM v UNION SELECT r.vec_id, l.b FROM reach r JOIN link l ON r.other = l.a),
+comp AS (SELECT vec_id, min(other) AS component_id FROM reach GROUP BY vec_id),
+n AS (SELECT a AS vec_id, count(*) AS n FROM link GROUP BY a)
+SELECT vec_id, CAST(coalesce(n, 0) AS BIGINT) AS n_links, component_id, vec_id = component_id AS kept FROM comp LEFT JOIN n USING (vec_id)"""
+
+
+LINES = f"""
+WITH doc AS (SELECT doc_id, text, string_split(text, chr(10)) AS parts FROM documents),
+line AS (SELECT doc_id, k - 1 AS line, parts[k] AS s FROM (SELECT doc_id, parts, unnest(range(1, len(parts) + 1)) AS k FROM doc)),
+word AS (SELECT DISTINCT doc_id, line, w FROM (SELECT doc_id, line, unnest({_words("s", _ALNUM)}) AS w FROM line)),
+named AS (SELECT doc_id, line, count(*) AS n, md5(string_agg(w, ' ' ORDER BY w)) AS c FROM word GROUP BY ALL),
+class AS (SELECT c, min(n) AS n, min((doc_id, line)) AS first FROM named GROUP BY c),
+term AS (SELECT DISTINCT c, w FROM named JOIN word USING (doc_id, line)),
+common AS (SELECT a.c AS a, b.c AS b, count(*) AS k FROM term a JOIN term b ON a.w = b.w AND a.c <> b.c GROUP BY 1, 2),
+gone AS (SELECT DISTINCT y.c FROM common JOIN class x ON x.c = a JOIN class y ON y.c = b WHERE x.first < y.first AND 100 * k >= 80 * (x.n + y.n - k)),
+cut AS (SELECT doc_id, line FROM named JOIN class USING (c) WHERE (doc_id, line) <> first OR c IN (SELECT c FROM gone)),
+rest AS (SELECT doc_id, string_agg(s, chr(10) ORDER BY line) AS text FROM line ANTI JOIN cut USING (doc_id, line) GROUP BY doc_id)
+SELECT d.doc_id, CAST(coalesce(len(parts), 0) AS BIGINT) AS n_lines, (SELECT count(*) FROM cut WHERE cut.doc_id = d.doc_id) AS n_removed, sha256(coalesce(rest.text, '')) AS text_sha256
+FROM doc d LEFT JOIN rest USING (doc_id)"""
+
+
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_decontaminate": decontamination(),
         "op2_parity_join": jaccard(),
+        "op4_url_rules": URLS,
+        "op8_embedding_dedup": vectors(),
+        "op9_line_dedup": LINES,
         "op10_chat_format": CHAT,
     }
