@@ -5,7 +5,7 @@ the words of the text and on the log-odds that the earlier models give.  While t
 those log-odds are out of fold: the rows are cut into folds, and a row's value comes from
 models that have not seen it.  The final models are fitted on all rows.
 
-Features are presence of a word or of a word's first ``PREFIX`` bytes, chosen per category
+Features are presence of a word or of a word's first bytes (``PREFIXES``), chosen per category
 by chi-square over the training rows and weighted by their smoothed log-odds ratio.
 
 Fitting reads at most ``max_rows`` labelled documents, picked by a hash of the id; the word
@@ -33,23 +33,27 @@ from closure_engine.shipping import ship_package
 from .store import Scratch
 from .textkit import _SALT, ALNUM, LOWER, _Powers, as_long, buffers, chunks, mix, split_words
 
-PREFIX = 5
+PREFIXES = (4, 6, 8)
 FEATURES = 4096
-LEAST_ROWS = 5
+LEAST_ROWS = 3
 
 
 def features(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(text, hash) of every word and of every longer word's prefix, with repeats."""
+    """(text, hash) of every word and of longer words' prefixes, with repeats."""
     words = split_words(raw, offsets, ALNUM)
     if not len(words.hashes):
         return words.text_of, words.hashes
-    long = np.flatnonzero(words.ends - words.starts > PREFIX)
-    at = words.starts[long]
-    up, _ = _Powers.get(PREFIX)
-    head = np.zeros(len(at), dtype=np.uint64)
-    for k in range(PREFIX):
-        head += _SALT[LOWER[raw[at + k]]] * up[k]
-    return np.concatenate([words.text_of, words.text_of[long]]), np.concatenate([words.hashes, mix(head ^ np.uint64(0x5851F42D4C957F2D))])
+    up, _ = _Powers.get(max(PREFIXES))
+    text, code = [words.text_of], [words.hashes]
+    for size in PREFIXES:
+        longer = np.flatnonzero(words.ends - words.starts > size)
+        at = words.starts[longer]
+        head = np.full(len(at), size, dtype=np.uint64)
+        for k in range(size):
+            head += _SALT[LOWER[raw[at + k]]] * up[k]
+        text.append(words.text_of[longer])
+        code.append(mix(head ^ np.uint64(0x5851F42D4C957F2D)))
+    return np.concatenate(text), np.concatenate(code)
 
 
 def _distinct(text: np.ndarray, code: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -131,7 +135,7 @@ def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y
     return Linear(w[:size] * ratio, w[size:-1] / scale, float(w[-1]))
 
 
-def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str], max_rows: int = 10_000, folds: int = 5) -> Chain:
+def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str], max_rows: int = 20_000, folds: int = 5) -> Chain:
     """Chain over ``categories`` (name -> SQL expression over ``labels`` giving 0, 1 or null), in their order."""
     spark = documents.sparkSession
     ship_package(spark)
