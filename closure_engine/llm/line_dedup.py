@@ -2,8 +2,8 @@
 
 A line is the set of its distinct lower-cased words.  A line is removed when an earlier
 line of the corpus has a word set with Jaccard ``num / den`` or more; lines are ordered by
-(document id, hash of the text, line number), and whether the earlier line is itself
-removed does not matter.  Lines without words stay.
+(document id, line number), and whether the earlier line is itself removed does not
+matter.  Lines without words stay.
 
 *Order.*  Words are ordered by rarity: the logarithm of a count over the whole corpus,
 kept in a table of ``2**SKETCH_BITS`` counters whatever the size of the corpus, then the hash.
@@ -11,18 +11,26 @@ Any fixed order gives the same result; a better one fewer candidates.
 
 *Prefix filter.*  Two lines that match share a word within the first
 ``n - ceil(n * num / den) + 1`` words of both.  Equal sets form one class, represented by
-its first line.  Lines whose only possible partners are equal sets emit nothing.
+its first line.  Lines whose only possible partners are equal sets emit nothing, and so
+does a word that occurs once in the corpus.
 
 *Length and positional filters* bound what two lines can share from their sizes and from
-where the shared word stands.
-
-*Hot words.*  In each bucket all classes are first compared with the earliest one; only
-buckets with classes not yet matched are joined further, and only these against earlier
-ones, so a large group of near copies costs a linear number of pairs.
-
-Defined results: null text stays null; rows with one id and equal texts are one position, so
-they do not remove each other's lines; empty tables give empty results; all other columns
-are kept.
+where the shared word stands; parity words per line (64 bits in the buckets, 512 before sets
+are compared) bound how much they differ.
+
+*Exchange.*  Prefix entries and line digests are packed by target partition into compressed
+binary rows, one exchange carries both, and each partition is joined in arrays.  The
+number of partitions follows the count of words.  A word so frequent that its bucket might not fit is
+cut into blocks of lines, and every pair of blocks is a bucket of its own.
+
+*Large groups.*  Within a bucket a line is first paired with its ``first`` earliest candidates.
+Buckets in which one has more are kept, and lines that these did not settle are then
+joined with all others there.  A group of near copies so costs about a linear number of
+pairs, and the result is exact.
+
+Defined results: null text stays null; rows with one id are one position per line number, so
+identical rows do not remove each other's lines; empty tables give empty results; all other
+columns are kept.
 """
 
 from __future__ import annotations
@@ -37,13 +45,44 @@ from pyspark.sql import functions as F
 from closure_engine.shipping import ship_package
 
 from .store import Scratch
-from .textkit import ALNUM, Words, as_long, buffers, chunks, mix, spans, split_words
+from .textkit import ALNUM, Words, buffers, chunks, mix, spans, split_words
 
-SKETCH_BITS = 16
+SKETCH_BITS = 20
+CELLS = 1 << 16  # counters in one row of the sketch
 LEVELS = 6  # rarity levels per doubling of the count
+BUCKET = 1 << 21  # occurrences of a word beyond which its bucket is cut
+WORDS_PER_PART = 2_000_000
+FLUSH = 1_000_000
+SMALL = 512
 BLOOM_BITS = 1 << 24
+SKETCH_WORDS = 8
+BITS = [f"s{k}" for k in range(SKETCH_WORDS)]
 _D1, _D2 = np.uint64(0x8CB92BA72F3D8DD7), np.uint64(0xABC98388FB8FAC03)
 
+LINE = np.dtype([("doc", "<i8"), ("mark", "<i8"), ("line", "<i4"), ("n", "<i4"), ("d1", "<u8"), ("d2", "<u8"), ("bits", "<u8"), ("prefix", "<i4")])
+ENTRY = np.dtype([("key", "<u8"), ("doc", "<i8"), ("line", "<i4"), ("n", "<i4"), ("pos", "<i4"), ("tag", "<i4"), ("bits", "<u8")])
+HEAD = np.dtype([("doc", "<i8"), ("mark", "<i8"), ("line", "<i4"), ("d1", "<u8"), ("d2", "<u8")])
+
+PACKED = "kind int, part int, n int, data binary"
+FOUND = pa.schema([(c, pa.int32() if c in ("kind", "line", "tag", "a_line", "a_tag", "n", "pos") else pa.int64()) for c in ("kind", "doc_id", "mark", "line", "tag", "a_doc", "a_line", "a_tag", "bucket", "n", "pos", "bits")])
+FOUND_SQL = ", ".join(f"{f.name} {'int' if f.type == pa.int32() else 'long'}" for f in FOUND)
+
+
+def pack(rows: np.ndarray) -> bytes:
+    """Columns one after another, ids as differences, compressed."""
+    columns = [np.diff(rows[c], prepend=0) if c == "doc" else rows[c] for c in rows.dtype.names]
+    return pa.compress(b"".join(np.ascontiguousarray(c).tobytes() for c in columns), codec="zstd", asbytes=True)
+
+
+def unpack(data: bytes, n: int, dtype: np.dtype) -> np.ndarray:
+    flat, out, at = pa.decompress(data, n * dtype.itemsize, codec="zstd", asbytes=True), np.empty(n, dtype=dtype), 0
+    for c in dtype.names:
+        size = n * dtype[c].itemsize
+        column = np.frombuffer(flat[at : at + size], dtype=dtype[c])
+        out[c] = np.cumsum(column) if c == "doc" else column
+        at += size
+    return out
+
 
 def _lines(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(line offsets, number of the first line of each text and one past the last)."""
@@ -55,26 +94,44 @@ def _lines(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return np.append(starts, offsets[-1]), np.searchsorted(text, np.arange(len(offsets)))
 
 
-def _line_words(raw: np.ndarray, bounds: np.ndarray) -> Words:
-    """Words of each line; a line feed is no word byte, so lines are split like texts."""
-    return split_words(raw, bounds, ALNUM)
+def _cell(h: np.ndarray) -> np.ndarray:
+    return (h >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)
 
 
 def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(1 << SKETCH_BITS, dtype=np.int64)
+    """Word counts of one task, as rows of CELLS counters."""
+    total, some = np.zeros(1 << SKETCH_BITS, dtype=np.int64), False
     for batch in batches:
+        some = True
         raw, offsets = buffers(batch.column("text"))
         for lo, hi in chunks(offsets):
-            h = split_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], ALNUM).hashes
-            total += np.bincount((h >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), minlength=len(total))
-    seen = np.flatnonzero(total)
-    yield pa.RecordBatch.from_arrays([pa.array(seen.astype(np.int32)), pa.array(total[seen])], ["cell", "n"])
+            total += np.bincount(_cell(split_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], ALNUM).hashes), minlength=len(total))
+    if some:
+        blocks = range(len(total) // CELLS)
+        yield pa.RecordBatch.from_arrays([pa.array(list(blocks), pa.int32()), pa.array([pa.compress(total[b * CELLS : (b + 1) * CELLS].tobytes(), codec="zstd", asbytes=True) for b in blocks], pa.binary())], ["block", "data"])
+
+
+def _add_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rarity level of every counter (0: none, 1: one), and the sum, by block."""
+    sums: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for block, data in zip(batch.column("block").to_pylist(), batch.column("data").to_pylist(), strict=True):
+            part = np.frombuffer(pa.decompress(data, CELLS * 8, codec="zstd", asbytes=True), dtype=np.int64)
+            sums[block] = sums[block] + part if block in sums else part
+    for block, n in sums.items():
+        level = np.where(n > 0, np.minimum(255, 1 + (LEVELS * np.log2(np.maximum(n, 1))).astype(np.int64)), 0).astype(np.uint8)
+        yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([level.tobytes()], pa.binary()), pa.array([int(n.sum())])], ["block", "data", "n"])
+
+
+def _blocks(level: np.ndarray) -> np.ndarray:
+    """Number of blocks of a word's bucket, from its level."""
+    return np.maximum(1, np.ceil(2.0 ** (level.astype(np.float64) / LEVELS) / BUCKET)).astype(np.int64)
 
 
 def word_sets(words: Words, level: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(line, word) of the distinct words of each line, ordered by line and then rarity."""
     h = words.hashes
-    rank = level[(h >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]
+    rank = level[_cell(h)]
     line = words.text_of
     if len(line) and int(line[-1]) < 1 << 22:
         packed = (line.astype(np.uint64) << np.uint64(42)) | (rank.astype(np.uint64) << np.uint64(34)) | (h >> np.uint64(30))
@@ -97,139 +154,387 @@ def _digests(line: np.ndarray, h: np.ndarray, lines: int) -> tuple[np.ndarray, n
     return d1, d2
 
 
-def _emitter(level, num: int, den: int):
-    """Arrow function: one row per line that has words, with its prefix words."""
+def _read_lines(raw: np.ndarray, offsets: np.ndarray, level: np.ndarray):
+    """(LINE rows of lines with words and the text of each; words of all lines; where each line's words begin)."""
+    bounds, first = _lines(raw, offsets)
+    line, h = word_sets(split_words(raw, bounds, ALNUM), level)  # a line feed is no word byte
+    total = len(bounds) - 1
+    n = np.bincount(line, minlength=total)
+    at = np.flatnonzero(n)
+    text = np.searchsorted(first, at, side="right") - 1
+    rows = np.zeros(len(at), dtype=LINE)
+    d1, d2 = _digests(line, h, total)
+    bits = np.zeros(total, dtype=np.uint64)
+    np.bitwise_xor.at(bits, line, np.uint64(1) << (mix(h ^ _D2) & np.uint64(63)))
+    rows["line"], rows["n"], rows["d1"], rows["d2"], rows["bits"] = at - first[text], n[at], d1[at], d2[at], bits[at]
+    return rows, text, h, (np.cumsum(n) - n)[at]
+
+
+def _tag(d1: np.ndarray) -> np.ndarray:
+    return (d1 >> np.uint64(32)).astype(np.uint32).view(np.int32)
+
+
+def _sender(level, num: int, den: int, parts: int):
+    """Arrow function: packed rows of line digests (kind 0), prefix entries (1) and repeats seen here (2)."""
+
+    def flush(lines: np.ndarray, keys: np.ndarray):
+        if not len(lines):
+            return
+        begin = np.cumsum(lines["prefix"], dtype=np.int64) - lines["prefix"]
+        order = np.lexsort((lines["line"], lines["doc"], lines["d2"], lines["d1"]))
+        s = lines[order]
+        again = np.zeros(len(s), dtype=bool)
+        again[1:] = (s["d1"][1:] == s["d1"][:-1]) & (s["d2"][1:] == s["d2"][:-1])
+        leader = np.maximum.accumulate(np.where(again, 0, np.arange(len(s))))
+        repeat = again & ((s["doc"] != s["doc"][leader]) | (s["line"] != s["line"][leader]))
+        heads = np.empty(len(s), dtype=HEAD)
+        for c in HEAD.names:
+            heads[c] = s[c]
+        single = np.sort(order[~again])
+        size = lines["prefix"][single].astype(np.int64)
+        which = np.repeat(single, size)
+        pos = np.arange(len(which)) - np.repeat(np.cumsum(size) - size, size)
+        key = keys[spans(begin[single], size)]
+        rank = level.value[_cell(key)]
+        shared = rank != 1
+        which, pos, key, rank = which[shared], pos[shared], key[shared], rank[shared]
+        blocks = _blocks(rank)
+        own = (lines["d1"][which] % blocks.astype(np.uint64)).astype(np.int64)
+        other = np.arange(int(blocks.sum())) - np.repeat(np.cumsum(blocks) - blocks, blocks)
+        which, pos, key, own, wide = (np.repeat(x, blocks) for x in (which, pos, key, own, blocks))
+        cut = wide > 1
+        key[cut] = mix(key[cut] ^ mix((np.minimum(own, other) * wide + np.maximum(own, other))[cut].astype(np.uint64)))
+        entries = np.empty(len(which), dtype=ENTRY)
+        for c in ("doc", "line", "n", "bits"):
+            entries[c] = lines[c][which]
+        entries["key"], entries["pos"], entries["tag"] = key, pos, _tag(lines["d1"][which])
+        kinds, part_of, counts, data = [], [], [], []
+        for kind, rows, place in ((0, heads[~repeat], heads["d1"][~repeat]), (1, entries, entries["key"]), (2, heads[repeat], heads["d1"][repeat] ^ heads["doc"][repeat].view(np.uint64))):
+            part = (mix(place) % np.uint64(parts)).astype(np.int64)
+            by = np.argsort(part, kind="stable")
+            rows, part = rows[by], part[by]
+            cuts = np.append(np.flatnonzero(np.diff(part, prepend=-1)), len(part))
+            for lo, hi in zip(cuts[:-1], cuts[1:], strict=True):
+                kinds.append(kind)
+                part_of.append(int(part[lo]))
+                counts.append(int(hi - lo))
+                data.append(pack(rows[lo:hi]))
+        yield pa.RecordBatch.from_arrays([pa.array(kinds, pa.int32()), pa.array(part_of, pa.int32()), pa.array(counts, pa.int32()), pa.array(data, pa.binary())], ["kind", "part", "n", "data"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, keys, total = [], [], 0
         for batch in batches:
             raw, offsets = buffers(batch.column("text"))
+            ids, marks = batch.column("doc_id").to_numpy(zero_copy_only=False), batch.column("mark").to_numpy(zero_copy_only=False)
             for lo, hi in chunks(offsets):
-                bounds, first = _lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
-                line, h = word_sets(_line_words(raw[offsets[lo] : offsets[hi]], bounds), level.value)
-                total = len(bounds) - 1
-                n = np.bincount(line, minlength=total)
-                d1, d2 = _digests(line, h, total)
-                at = np.flatnonzero(n)
-                size = n[at]
-                alone = (size * den // num == size) & (-(-size * num // den) == size)
-                prefix = np.where(alone, 0, size - -(-size * num // den) + 1)
-                keys = h[spans((np.cumsum(n) - n)[at], prefix)]
-                ends = np.append(0, np.cumsum(prefix))
-                doc = np.searchsorted(first, at, side="right") - 1
-                rows = pa.array(doc + lo)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id").take(rows), batch.column("mark").take(rows), pa.array((at - first[doc]).astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(as_long(d1[at])), pa.array(as_long(d2[at])), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(as_long(keys)))],
-                    ["doc_id", "mark", "line", "n", "d1", "d2", "prefix"],
-                )
+                rows, text, h, begin = _read_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], level.value)
+                rows["doc"], rows["mark"] = ids[lo:hi][text], marks[lo:hi][text]
+                n = rows["n"].astype(np.int64)
+                alone = (n * den // num == n) & (-(-n * num // den) == n)
+                rows["prefix"] = np.where(alone, 0, n - -(-n * num // den) + 1)
+                held.append(rows)
+                keys.append(h[spans(begin, rows["prefix"].astype(np.int64))])
+                total += len(keys[-1]) + len(rows)
+                if total >= FLUSH:
+                    yield from flush(np.concatenate(held), np.concatenate(keys))
+                    held, keys, total = [], [], 0
+        if held:
+            yield from flush(np.concatenate(held), np.concatenate(keys))
+
+    return run
+
+
+def repeats(heads: np.ndarray) -> np.ndarray:
+    """The lines that are not the first of their class."""
+    s = heads[np.lexsort((heads["line"], heads["doc"], heads["d2"], heads["d1"]))]
+    again = np.zeros(len(s), dtype=bool)
+    again[1:] = (s["d1"][1:] == s["d1"][:-1]) & (s["d2"][1:] == s["d2"][:-1])
+    leader = np.maximum.accumulate(np.where(again, 0, np.arange(len(s))))
+    return s[(s["doc"] != s["doc"][leader]) | (s["line"] != s["line"][leader])]
+
+
+def _keep_earliest(e: np.ndarray, code: np.ndarray) -> np.ndarray:
+    """Entries without repeats of one class in a bucket; the earliest stays."""
+    same = mix(code ^ mix(e["bits"] ^ (e["tag"].view(np.uint32).astype(np.uint64) << np.uint64(7))))
+    order = np.argsort(same)
+    twin = same[order[1:]] == same[order[:-1]]
+    if not twin.any():
+        return np.arange(len(e))
+    involved = np.zeros(len(e), dtype=bool)
+    involved[order[1:][twin]] = involved[order[:-1][twin]] = True
+    some = np.flatnonzero(involved)
+    some = some[np.lexsort((e["line"][some], e["doc"][some], same[some]))]
+    later = np.append(False, same[some[1:]] == same[some[:-1]])
+    gone = np.zeros(len(e), dtype=bool)
+    gone[some[later]] = True
+    return np.flatnonzero(~gone)
+
+
+def _before(e: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whether entry a stands before entry b, by (document, line)."""
+    da, db = e["doc"][a], e["doc"][b]
+    return (da < db) | ((da == db) & (e["line"][a] < e["line"][b]))
+
+
+def candidates(e: np.ndarray, num: int, den: int, first: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(earlier entry, later entry, entries to keep, their buckets).
+
+    Of each later entry the earliest candidates in its bucket are paired with it, ``first`` at
+    most; a bucket in which one has more is returned as a whole, for later rounds.
+    """
+    code = (e["key"] & ~np.uint64(0xFFFF)) | np.minimum(e["n"], 0xFFFF).astype(np.uint64)
+    e_at = _keep_earliest(e, code)
+    by = e_at[np.argsort(code[e_at])]
+    code = code[by]
+    key = code >> np.uint64(16)
+    bucket = np.cumsum(np.append(False, key[1:] != key[:-1])) if len(key) else np.zeros(0, dtype=np.int64)
+    m = np.bincount(bucket)[bucket] if len(by) else bucket
+    n_all, bits_all, pos_all = e["n"].astype(np.int64), e["bits"], e["pos"].astype(np.int64)
+    open_buckets, out_a, out_b = [], [], []
+    involved = np.zeros(len(e), dtype=bool)  # has a candidate at all
+
+    def passing(a, b):
+        both = n_all[a] + n_all[b]
+        ok = np.flatnonzero(np.bitwise_count(bits_all[a] ^ bits_all[b]).astype(np.int64) * (den + num) <= both * (den - num))
+        a, b = a[ok], b[ok]
+        na, nb = n_all[a], n_all[b]
+        fine = np.minimum(na - pos_all[a], nb - pos_all[b]) * (den + num) >= num * both[ok]
+        fine &= (na * den >= nb * num) & (nb * den >= na * num)
+        fine &= (e["doc"][a] != e["doc"][b]) | (e["line"][a] != e["line"][b])
+        return ok[fine]
+
+    small = np.flatnonzero((m > 1) & (m <= SMALL))
+    if len(small):
+        at, c = by[small], code[small]
+        reach = np.minimum(n_all[at] * den // num, 0xFFFF).astype(np.uint64)
+        top = np.searchsorted(c, (c & ~np.uint64(0xFFFF)) | reach, side="right")
+        fan = top - np.arange(len(at)) - 1
+        done = np.append(0, np.cumsum(fan))
+        lo, pairs_a, pairs_b = 0, [], []
+        while lo < len(at):
+            hi = max(lo + 1, int(np.searchsorted(done, done[lo] + (1 << 19), side="right")) - 1)
+            left, right = at[np.repeat(np.arange(lo, hi), fan[lo:hi])], at[spans(np.arange(lo, hi) + 1, fan[lo:hi])]
+            ok = passing(left, right)
+            pairs_a.append(left[ok])
+            pairs_b.append(right[ok])
+            lo = hi
+        a, b = np.concatenate(pairs_a), np.concatenate(pairs_b)
+        swap = ~_before(e, a, b)
+        a, b = np.where(swap, b, a), np.where(swap, a, b)
+        o = np.lexsort((e["line"][a], e["doc"][a], b))
+        a, b = a[o], b[o]
+        start = np.flatnonzero(np.diff(b, prepend=-1)) if len(b) else np.zeros(0, dtype=np.int64)
+        length = np.diff(np.append(start, len(b)))
+        number = np.arange(len(b)) - np.repeat(start, length)
+        out_a, out_b = [a[number < first]], [b[number < first]]
+        bucket_of = np.zeros(len(e), dtype=np.int64)
+        bucket_of[by] = bucket
+        open_buckets.append(bucket_of[b[start[length > first]]])
+        involved[a] = involved[b] = True
+    large = np.flatnonzero(m > SMALL)
+    for group in np.split(large, np.flatnonzero(np.diff(bucket[large])) + 1) if len(large) else []:
+        at = by[group]
+        at = at[np.lexsort((e["line"][at], e["doc"][at]))]
+        over = False
+        for lo in range(0, len(at), 256):
+            late = at[lo : lo + 256]
+            count = np.zeros(len(late), dtype=np.int64)
+            live, done = np.arange(len(late)), 0
+            while done < lo + len(late) and len(live):
+                step = min(lo + len(late) - done, max(256, done), 4096)
+                early = at[done : done + step]
+                x, y = np.repeat(late[live], step), np.tile(early, len(live))
+                grid = np.zeros(len(x), dtype=bool)
+                ok = passing(y, x)
+                grid[ok] = _before(e, y[ok], x[ok])
+                grid = grid.reshape(len(live), step)
+                upto = np.cumsum(grid, axis=1) + count[live][:, None]
+                i, j = np.nonzero(grid & (upto <= first))
+                out_a.append(early[j])
+                out_b.append(late[live[i]])
+                count[live] = upto[:, -1]
+                done += step
+                live = live[count[live] <= first]
+            over |= bool((count > first).any())
+        if over:
+            open_buckets.append(bucket[group[:1]])
+            involved[at] = True
+    none = np.zeros(0, dtype=np.int64)
+    whole = np.isin(bucket, np.concatenate([none, *open_buckets])) & involved[by]
+    return np.concatenate([none, *out_a]), np.concatenate([none, *out_b]), by[whole], key[whole].astype(np.int64)
+
+
+def _joiner(num: int, den: int, first: int):
+    """Arrow function over packed rows sorted by part: lines to remove (kind 0), candidate pairs (1), open buckets (3)."""
+
+    def table(kind, **columns):
+        size = len(next(iter(columns.values())))
+        columns["kind"] = np.full(size, kind, dtype=np.int32)
+        return pa.RecordBatch.from_arrays([pa.array(columns[f.name], f.type) if f.name in columns else pa.nulls(size, f.type) for f in FOUND], [f.name for f in FOUND])
+
+    def out(part):
+        for kind in (0, 2):
+            if part[kind]:
+                r = np.concatenate(part[kind])
+                r = repeats(r) if kind == 0 else r
+                yield table(0, doc_id=r["doc"], mark=r["mark"], line=r["line"])
+        if part[1]:
+            e = np.concatenate(part[1])
+            a, b, kept, bucket = candidates(e, num, den, first)
+            x, y, z = e[a], e[b], e[kept]
+            yield table(1, doc_id=y["doc"], line=y["line"], tag=y["tag"], a_doc=x["doc"], a_line=x["line"], a_tag=x["tag"])
+            yield table(3, doc_id=z["doc"], line=z["line"], tag=z["tag"], bucket=bucket, n=z["n"], pos=z["pos"], bits=z["bits"].view(np.int64))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, last = {0: [], 1: [], 2: []}, None
+        for batch in batches:
+            for kind, part, n, data in zip(*(batch.column(c).to_pylist() for c in ("kind", "part", "n", "data")), strict=True):
+                if part != last:
+                    yield from out(held)
+                    held, last = {0: [], 1: [], 2: []}, part
+                held[kind].append(unpack(data, n, ENTRY if kind == 1 else HEAD))
+        yield from out(held)
 
     return run
 
 
 def _set_reader(level, bloom):
-    """Arrow function: (doc_id, mark, line, words) of the lines whose class may be needed."""
+    """Arrow function: the words of the lines that may be needed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw, offsets = buffers(batch.column("text"))
             for lo, hi in chunks(offsets):
-                bounds, first = _lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
-                line, h = word_sets(_line_words(raw[offsets[lo] : offsets[hi]], bounds), level.value)
-                total = len(bounds) - 1
-                n = np.bincount(line, minlength=total)
-                d1, d2 = _digests(line, h, total)
-                cell = (d1 & np.uint64(BLOOM_BITS - 1)).astype(np.int64)
-                maybe = (bloom.value[cell >> 6] >> (cell & 63).astype(np.uint64)) & np.uint64(1) > 0
-                at = np.flatnonzero((n > 0) & maybe)
-                words = h[spans((np.cumsum(n) - n)[at], n[at])]
-                doc = np.searchsorted(first, at, side="right") - 1
-                rows = pa.array(doc + lo)
+                rows, text, h, begin = _read_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], level.value)
+                tag = _tag(rows["d1"])
+                ids = batch.column("doc_id").slice(lo, hi - lo).to_numpy(zero_copy_only=False)
+                cell = (tag.astype(np.int64) ^ ids[text] ^ (rows["line"].astype(np.int64) << 8)) & (BLOOM_BITS - 1)
+                at = np.flatnonzero((bloom.value[cell >> 6] >> (cell & 63).astype(np.uint64)) & np.uint64(1))
+                n = rows["n"][at].astype(np.int64)
+                words = h[spans(begin[at], n)]
+                sketch = np.zeros(SKETCH_WORDS * len(at), dtype=np.uint64)
+                place = mix(words ^ _D1)
+                np.bitwise_xor.at(sketch, np.repeat(np.arange(len(at)), n) * SKETCH_WORDS + (place & np.uint64(SKETCH_WORDS - 1)).astype(np.int64), np.uint64(1) << (place >> np.uint64(58)))
+                sketch = sketch.view(np.int64).reshape(len(at), SKETCH_WORDS)
+                take = pa.array(text[at] + lo)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id").take(rows), batch.column("mark").take(rows), pa.array((at - first[doc]).astype(np.int32)), pa.array(as_long(d1[at])), pa.array(as_long(d2[at])), pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n[at])), pa.int32()), pa.array(as_long(words)))],
-                    ["doc_id", "mark", "line", "d1", "d2", "words"],
+                    [batch.column("doc_id").take(take), batch.column("mark").take(take), pa.array(rows["line"][at]), pa.array(tag[at]), pa.array(n.astype(np.int32)), *(pa.array(np.ascontiguousarray(sketch[:, k])) for k in range(SKETCH_WORDS)), pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)), pa.int32()), pa.array(words.view(np.int64)))],
+                    ["doc_id", "mark", "line", "tag", "n", *BITS, "words"],
                 )
 
     return run
 
 
-POSITION = ["doc_id", "mark", "line"]
+NODE = ["doc_id", "line", "tag"]
 
 
 class LineDedup:
     """One run over ``documents(doc_id, text)``."""
 
-    def __init__(self, documents: DataFrame, num: int = 80, den: int = 100):
+    def __init__(self, documents: DataFrame, num: int = 80, den: int = 100, first: int = 4):
         self.spark = documents.sparkSession
         ship_package(self.spark)
         self.scratch = Scratch(self.spark, "lines")
-        self.num, self.den = num, den
+        self.num, self.den, self.first = num, den, first
         text = F.col("text").cast("string")
         self.texts = documents.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("doc_id"), F.xxhash64(text).alias("mark"), text.alias("text"))
-        self.level = self._levels()
+        self.level, words = self._levels()
+        self.parts = max(1, -(-words // WORDS_PER_PART))
 
     def _levels(self):
-        """Rarity level of each counter, broadcast; the table has a fixed number of cells."""
-        counted = self.texts.select("text").mapInArrow(_counts, "cell int, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect()
-        level = np.zeros(1 << SKETCH_BITS, dtype=np.uint8)
-        for r in counted:
-            level[r.cell] = min(255, int(LEVELS * np.log2(r.n)))
-        return self.spark.sparkContext.broadcast(level)
-
-    def _may_match(self, a: str, b: str):
-        """Length and positional filters for two rows of one bucket."""
-        num, den = self.num, self.den
-        na, nb, pa_, pb = (F.col(f"{x}.{c}") for c in ("n", "pos") for x in (a, b))
-        most = F.least(na - pa_, nb - pb)
-        return (na * den >= nb * num) & (nb * den >= na * num) & (most * (den + num) >= num * (na + nb))
-
-    def _verify(self, pairs: DataFrame, classes: DataFrame) -> DataFrame:
-        """Classes (d1, d2) of column b whose pair with class a reaches the threshold.
-
-        ``pairs`` has a1, a2, b1, b2.
+        """Rarity level of each counter, broadcast, and the number of words; the table has a fixed number of cells."""
+        per_task = self.texts.select("text").mapInArrow(_counts, "block int, data binary")
+        level, words = np.zeros(1 << SKETCH_BITS, dtype=np.uint8), 0
+        for r in per_task.repartition((1 << SKETCH_BITS) // CELLS, "block").mapInArrow(_add_counts, "block int, data binary, n long").collect():
+            level[r.block * CELLS : (r.block + 1) * CELLS] = np.frombuffer(r.data, dtype=np.uint8)
+            words += r.n
+        return self.spark.sparkContext.broadcast(level), words
+
+    def _find(self) -> DataFrame:
+        sent = self.texts.mapInArrow(_sender(self.level, self.num, self.den, self.parts), PACKED)
+        dealt = sent.repartition(self.parts, "part").sortWithinPartitions("part")
+        found = self.scratch.keep(dealt.mapInArrow(_joiner(self.num, self.den, self.first), FOUND_SQL), "found")
+        del sent, dealt
+        self.scratch.release()
+        return found
+
+    def _sets(self, nodes: DataFrame) -> DataFrame:
+        """(doc_id, mark, line, tag, n, parity words, words) of the lines in ``nodes``.
+
+        A bit table of a fixed size lets most other lines be left out before the exchange.
         """
-        needed = pairs.select(F.explode(F.array(F.struct(F.col("a1").alias("d1"), F.col("a2").alias("d2")), F.struct(F.col("b1").alias("d1"), F.col("b2").alias("d2")))).alias("x")).select("x.*").distinct()
-        places = self.scratch.keep(classes.join(needed, ["d1", "d2"], "left_semi").select("d1", "d2", *POSITION), "places")
-        cell = F.col("d1").bitwiseAND(BLOOM_BITS - 1)
-        filled = places.groupBy(F.shiftright(cell, 6).alias("word")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast((d1 & {BLOOM_BITS - 1}) & 63 as int))")).alias("bits")).collect()  # at most BLOOM_BITS / 64 rows
+        marked = nodes.select(F.expr(f"(cast(tag AS bigint) ^ doc_id ^ shiftleft(cast(line AS bigint), 8)) & {BLOOM_BITS - 1}").alias("cell"))
+        filled = marked.groupBy(F.expr("shiftright(cell, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(cell & 63 AS int)))").alias("bits")).collect()  # at most BLOOM_BITS / 64 rows
         bloom = np.zeros(BLOOM_BITS >> 6, dtype=np.uint64)
         for r in filled:
             bloom[r.word] = np.uint64(r.bits & 0xFFFFFFFFFFFFFFFF)
-        sets = self.texts.mapInArrow(_set_reader(self.level, self.spark.sparkContext.broadcast(bloom)), "doc_id long, mark long, line int, d1 long, d2 long, words array<long>")
-        sets = sets.join(places, [*POSITION, "d1", "d2"], "left_semi").dropDuplicates(["d1", "d2"]).select("d1", "d2", "words")
-        sets = self.scratch.keep(sets, "sets")
-        x = sets.select(F.col("d1").alias("a1"), F.col("d2").alias("a2"), F.col("words").alias("x"))
-        y = sets.select(F.col("d1").alias("b1"), F.col("d2").alias("b2"), F.col("words").alias("y"))
+        sets = self.texts.mapInArrow(_set_reader(self.level, self.spark.sparkContext.broadcast(bloom)), f"doc_id long, mark long, line int, tag int, n int, {', '.join(f'{c} long' for c in BITS)}, words array<long>")
+        sets = self.scratch.keep(sets.join(nodes, NODE, "left_semi"), "sets")
+        self.scratch.release()
+        return sets
+
+    def _bounded(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        """The pairs whose parity words (512 bits) do not differ in too many places."""
+        num, den = self.num, self.den
+        near = ["a_doc", "a_line", "a_tag"]
+        x = sets.select(F.col("doc_id").alias("a_doc"), F.col("line").alias("a_line"), F.col("tag").alias("a_tag"), F.col("n").alias("__n"), *(F.col(c).alias(f"__{c}") for c in BITS)).distinct()
+        y = sets.select(*NODE, "n", *BITS).distinct()
+        apart = F.bit_count(F.col("s0").bitwiseXOR(F.col("__s0")))
+        for c in BITS[1:]:
+            apart = apart + F.bit_count(F.col(c).bitwiseXOR(F.col(f"__{c}")))
+        joined = pairs.select(*near, *NODE).join(x, near).join(y, NODE)
+        return joined.where(apart * (den + num) <= (F.col("n") + F.col("__n")) * (den - num)).select(*near, *NODE)
+
+    def _verify(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+        """(doc_id, mark, line, tag) of the later lines that match their earlier one."""
+        x = sets.select(F.col("doc_id").alias("a_doc"), F.col("line").alias("a_line"), F.col("tag").alias("a_tag"), F.col("words").alias("x"))
+        y = sets.select(*NODE, "mark", F.col("words").alias("y"))
         common = F.size(F.array_intersect("x", "y"))
-        joined = pairs.join(x, ["a1", "a2"]).join(y, ["b1", "b2"]).select("b1", "b2", common.alias("c"), (F.size("x") + F.size("y") - common).alias("u"))
-        return joined.where(F.col("c") * self.den >= F.col("u") * self.num).select(F.col("b1").alias("d1"), F.col("b2").alias("d2")).distinct()
+        joined = pairs.join(x, ["a_doc", "a_line", "a_tag"]).join(y, NODE).select("doc_id", "mark", "line", "tag", common.alias("c"), (F.size("x") + F.size("y") - common).alias("u"))
+        return joined.where(F.col("c") * self.den >= F.col("u") * self.num).select("doc_id", "mark", "line", "tag").distinct()
+
+    def _rest(self, kept: DataFrame, gone: DataFrame, known: DataFrame) -> DataFrame:
+        """Candidate pairs of open buckets for the lines not yet matched, without those known."""
+        num, den = self.num, self.den
+        late = kept.join(gone, NODE, "left_anti").alias("q")
+        early = kept.alias("p")
+        c = F.col
+        size = c("p.n") + c("q.n")
+        ordered = (c("p.doc_id") < c("q.doc_id")) | ((c("p.doc_id") == c("q.doc_id")) & (c("p.line") < c("q.line")))
+        length = (c("p.n") * den >= c("q.n") * num) & (c("q.n") * den >= c("p.n") * num)
+        parity = F.bit_count(c("p.bits").bitwiseXOR(c("q.bits"))) * (den + num) <= size * (den - num)
+        place = F.least(c("p.n") - c("p.pos"), c("q.n") - c("q.pos")) * (den + num) >= size * num
+        pairs = early.join(late, (c("p.bucket") == c("q.bucket")) & ordered & length & parity & place)
+        pairs = pairs.select(c("p.doc_id").alias("a_doc"), c("p.line").alias("a_line"), c("p.tag").alias("a_tag"), *(c(f"q.{x}").alias(x) for x in NODE)).distinct()
+        return pairs.join(known, known.columns, "left_anti").select(*known.columns)
 
     def removed(self) -> DataFrame:
         """(doc_id, mark, lines): numbers of the lines to remove from each text."""
         keep = self.scratch.keep
-        lines = keep(self.texts.mapInArrow(_emitter(self.level, self.num, self.den), "doc_id long, mark long, line int, n int, d1 long, d2 long, prefix array<long>"), "lines")
-        classes = keep(lines.groupBy("d1", "d2").agg(F.min(F.struct(*POSITION)).alias("p"), F.min("n").alias("n")).select("d1", "d2", "p.*", "n"), "classes")
-        emitted = lines.where(F.size("prefix") > 0).select("d1", F.posexplode("prefix").alias("pos", "key"))
-        same = Window.partitionBy("key")
-        shared = emitted.select("key", "d1", "pos", F.min("d1").over(same).alias("low"), F.max("d1").over(same).alias("high")).where("low < high").select("key", "d1", "pos").distinct()
-        shared = keep(shared.join(classes, "d1"), "shared")
-        whole = F.struct(*POSITION, "d1", "d2", "n", "pos")
-        star = shared.select(F.min(whole).over(same).alias("hub"), whole.alias("me")).where((F.col("hub.d1") != F.col("me.d1")) | (F.col("hub.d2") != F.col("me.d2"))).where(self._may_match("hub", "me"))
-        pairs = keep(star.select(F.col("hub.d1").alias("a1"), F.col("hub.d2").alias("a2"), F.col("me.d1").alias("b1"), F.col("me.d2").alias("b2")).distinct(), "star")
-        gone = keep(self._verify(pairs, classes), "gone")
-        open_ = shared.join(gone.withColumn("done", F.lit(True)), ["d1", "d2"], "left")
-        late = open_.where("done is null").drop("done").alias("q")
-        early = shared.alias("p")
-        before = F.struct(*(F.col(f"p.{c}") for c in POSITION)) < F.struct(*(F.col(f"q.{c}") for c in POSITION))
-        rest = early.join(late, (F.col("p.key") == F.col("q.key")) & before & self._may_match("p", "q"))
-        rest = rest.select(F.col("p.d1").alias("a1"), F.col("p.d2").alias("a2"), F.col("q.d1").alias("b1"), F.col("q.d2").alias("b2")).distinct().join(pairs, ["a1", "a2", "b1", "b2"], "left_anti")
-        rest = keep(rest, "rest")
+        found = self._find()
+        exact = found.where("kind = 0").select("doc_id", "mark", "line")
+        near = ["a_doc", "a_line", "a_tag"]
+        order = Window.partitionBy(*NODE).orderBy(*near)
+        pairs = keep(found.where("kind = 1").select(*near, *NODE).distinct(), "pairs")
+        kept = found.where("kind = 3").select("bucket", "n", "pos", "bits", *NODE)
+        earlier = pairs.select(F.col("a_doc").alias("doc_id"), F.col("a_line").alias("line"), F.col("a_tag").alias("tag"))
+        nodes = keep(earlier.unionByName(pairs.select(*NODE)).unionByName(kept.select(*NODE)).distinct(), "nodes")
+        sets = self._sets(nodes)
+        close = keep(self._bounded(pairs, sets).withColumn("turn", F.row_number().over(order)), "close")
+        gone = keep(self._verify(close.where("turn = 1"), sets), "gone")
+        self.scratch.release()
+        # later candidates, and those of open buckets, only for lines that the earliest did not settle
+        rest = self._bounded(self._rest(kept, gone, pairs), sets)
+        rest = keep(close.where("turn > 1").select(*near, *NODE).join(gone, NODE, "left_anti").select(*near, *NODE).unionByName(rest), "rest")
         if rest.limit(1).count():
-            gone = keep(gone.unionByName(self._verify(rest, classes)).distinct(), "gone")
-        fate = classes.join(gone.withColumn("gone", F.lit(True)), ["d1", "d2"], "left").select("d1", "d2", *(F.col(c).alias(f"first_{c}") for c in POSITION), F.coalesce("gone", F.lit(False)).alias("gone"))
-        first = F.lit(True)
-        for c in POSITION:
-            first = first & (F.col(c) == F.col(f"first_{c}"))
-        out = lines.join(fate, ["d1", "d2"]).where(F.col("gone") | ~first).groupBy("doc_id", "mark").agg(F.collect_set("line").alias("lines"))
-        return keep(out, "removed")
+            gone = keep(gone.unionByName(self._verify(rest, sets)), "gone")
+        self.scratch.release()
+        every = exact.unionByName(gone.select("doc_id", "mark", "line"))
+        out = keep(every.groupBy("doc_id", "mark").agg(F.collect_set("line").alias("lines")), "removed")
+        self.scratch.drop(found, pairs, nodes, sets, close, rest, gone)
+        del found, exact, pairs, kept, earlier, nodes, sets, close, rest, gone, every
+        self.scratch.release()
+        return out
 
 
 def dedup_lines(documents: DataFrame, num: int = 80, den: int = 100) -> DataFrame:

@@ -1,53 +1,5 @@
-"""Intermediate tables in the shared folder of the cluster.
+"""Intermediate tables in the shared folder of the cluster."""
 
-Lineage is cut by writing Parquet below ``spark.checkpoint.dir``: every executor and
-the driver see that folder, so a lost executor costs a task retry and nothing else.
-Only where the setting is missing (local tests) a folder of this machine is used.
-"""
+from closure_engine.sources.scratch import Scratch, shared_dir
 
-from __future__ import annotations
-
-import contextlib
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-
-_LOCAL: list[str] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """Folder for intermediate tables."""
-    if folder := spark.conf.get("spark.checkpoint.dir", None):
-        return folder.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
-        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    if not _LOCAL:
-        _LOCAL.append(tempfile.mkdtemp(prefix="engine-scratch-"))
-    return f"file://{_LOCAL[0]}"
-
-
-class Scratch:
-    """Tables of one run of an operator; ``drop`` frees those no longer needed."""
-
-    def __init__(self, spark: SparkSession, tag: str):
-        self.spark = spark
-        self.root = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex[:12]}"
-        self.paths: dict[int, str] = {}
-
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
-        """Write ``df`` and return it read back."""
-        path = f"{self.root}/{name}-{len(self.paths)}"
-        df.write.parquet(path)
-        out = self.spark.read.schema(df.schema).parquet(path)
-        self.paths[id(out)] = path
-        self._held = [*getattr(self, "_held", []), out]
-        return out
-
-    def drop(self, *frames: DataFrame) -> None:
-        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
-        for frame in frames:
-            if path := self.paths.get(id(frame)):
-                where = jvm.org.apache.hadoop.fs.Path(path)
-                with contextlib.suppress(Exception):  # a leftover folder costs disk only
-                    where.getFileSystem(conf).delete(where, True)
+__all__ = ["Scratch", "shared_dir"]

@@ -142,9 +142,10 @@ def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str
     scratch = Scratch(spark, "toxicity")
     names = list(categories)
     marks = labels.select(F.col("doc_id").alias("id"), *(F.expr(e).cast("int").alias(f"y{k}") for k, e in enumerate(categories.values()))).dropna()
+    # at most max_rows rows of a few integers
     picked = marks.orderBy(F.xxhash64("id"), *marks.columns).limit(max_rows)
     texts = documents.select(F.col("doc_id").alias("id"), F.col("text").cast("string").alias("text"))
-    rows = texts.join(picked, "id").select("id", *(f"y{k}" for k in range(len(names))), F.pmod(F.xxhash64(F.lit(5), "id"), F.lit(folds)).cast("int").alias("fold"), "text")
+    rows = texts.join(F.broadcast(picked), "id").select("id", *(f"y{k}" for k in range(len(names))), F.pmod(F.xxhash64(F.lit(5), "id"), F.lit(folds)).cast("int").alias("fold"), "text")
     kind = f"id long, {', '.join(f'y{k} int' for k in range(len(names)))}, fold int"
     sample = scratch.keep(rows.withColumn("id", F.col("id").cast("long")), "sample")
     sizes = sample.agg(F.count("*"), *(F.sum(f"y{k}") for k in range(len(names)))).first()
