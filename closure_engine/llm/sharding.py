@@ -92,9 +92,25 @@ def best_fit_decreasing(sizes: list[int], capacity: int) -> list[int]:
 
 
 def pack_into(sizes: list[int], shards: int) -> list[int]:
-    """Bins 0..shards-1 by the smallest capacity found with which best-fit-decreasing needs no more."""
+    """Bins 0..shards-1 by the smallest capacity found with which best-fit-decreasing needs no more.
+
+    An item of more than an equal share takes a bin of its own, so that it does not set the
+    capacity of the others.
+    """
     if not sizes:
         return []
+    order = sorted(range(len(sizes)), key=lambda i: (-sizes[i], i))
+    rest, alone = sum(sizes), 0
+    while alone < shards - 1 and sizes[order[alone]] * (shards - alone) > rest:
+        rest -= sizes[order[alone]]
+        alone += 1
+        if alone == len(sizes):
+            break
+    if alone:
+        placed = dict(zip(order[:alone], range(alone), strict=True))
+        others = order[alone:]
+        placed.update(zip(others, (alone + b for b in pack_into([sizes[i] for i in others], shards - alone)), strict=True))
+        return [placed[i] for i in range(len(sizes))]
     low = max(max(sizes), -(-sum(sizes) // shards))
     fit = lambda c: best_fit_decreasing(sizes, c)
     placed = fit(low)
