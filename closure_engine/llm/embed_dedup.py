@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
 
+from .textkit import settled
+
 from .components import components
 from .store import Scratch
 
@@ -119,8 +121,9 @@ def _worker(threshold: float):
                 return None
             x = side(rows, False)
             return _compare(x, x, True, first["t"], threshold)
-        x, y = side(rows, False), side(rows, True)
-        return _compare(x, y, False, first["t"], threshold) if len(x[0]) and len(y[0]) else None
+        if len({s for r in rows for s in r.column("side").unique().to_pylist()}) < 2:
+            return None
+        return _compare(side(rows, False), side(rows, True), False, first["t"], threshold)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -159,7 +162,7 @@ def embedding_components(embeddings: DataFrame, threshold: float = 0.93, recall:
     classes = scratch.keep(marked.where("usable").groupBy("label", "mark").agg(F.min("vec_id").alias("head"), F.count("*").alias("n"), F.first("vector").alias("vector")), "classes")
     bits, tables = plan_tables(classes.count(), threshold, recall)
     coded = classes.select("head", "n", "label", F.size("vector").alias("dim"), F.col("vector").cast("array<double>").alias("vector"))
-    coded = coded.mapInArrow(_coder(bits, tables, seed), "head long, n long, label long, dim int, vector array<double>, codes array<long>")
+    coded = coded.mapInArrow(settled(_coder(bits, tables, seed)), "head long, n long, label long, dim int, vector array<double>, codes array<long>")
     coded = scratch.keep(coded, "coded")
     spread = coded.select("head", F.posexplode("codes").alias("t", "code"), "label", "dim")
     bucket = ["label", "dim", "t", "code"]
@@ -169,7 +172,7 @@ def embedding_components(embeddings: DataFrame, threshold: float = 0.93, recall:
     pairs = F.expr("transform(sequence(0, blocks - 1), o -> struct(least(o, own) as i, greatest(o, own) as j, if(own <= o, 0, 1) as side))")
     pieces = full.withColumn("own", own).withColumn("p", F.explode(pairs)).select(*bucket, "p.i", "p.j", "p.side", "head", "n", "vector", "codes")
     key = [*bucket, "i", "j"]
-    found = pieces.repartition(*key).sortWithinPartitions(*key).mapInArrow(_worker(threshold), "head long, links long, root long")
+    found = pieces.repartition(*key).sortWithinPartitions(*key).mapInArrow(settled(_worker(threshold)), "head long, links long, root long")
     found = scratch.keep(found, "found")
     links = found.groupBy("head").agg(F.sum("links").alias("links"))
     placed = components(found.select(F.col("head").alias("a"), F.col("root").alias("b")), scratch)

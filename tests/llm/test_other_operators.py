@@ -101,7 +101,9 @@ def test_sharding(spark):
         slots[r.shard].append(r.slot)
         size[r.shard] += r["size"]
     assert len(rows) == len(texts) and all(sorted(s) == list(range(len(s))) for s in slots.values())
-    rest = sorted(size.values())[:-1]  # the largest shard may hold a single group
+    groups = Counter(place.values())
+    rest = [size[s] for s in size if groups[s] > 1]  # a group larger than an equal share stands alone
+    assert len(size) == 16
     assert max(rest) - min(rest) <= 0.05 * max(rest)
     assert sharding.shard_documents(H.empty(spark)).count() == 0
 
