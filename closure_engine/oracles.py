@@ -162,6 +162,7 @@ def oracle_sql() -> dict[str, str]:
         "bind_bb": f"{_with('part_next')} SELECT src, dst FROM e WHERE src = 0 AND dst = 7",
         "bind_tenth": f"{_with('event_chain')} SELECT src, dst FROM e WHERE src % 10 = 0",
         "compose_once": f"{_with('user_next')} SELECT DISTINCT x.src, y.dst FROM e x JOIN e y ON x.dst = y.src",
+        "build_probe": f"{_with('event_chain')} SELECT x.src AS start, x.dst AS mid, y.dst AS \"end\" FROM e x JOIN e y ON x.dst = y.src WHERE y.dst % 10 = 0",
         "resolvent_bf": f"{_with('order_chain')} {nice(_walks(8, '{x} < 50'))}",
         "resolvent_fb": f"{_with('part_tree')} {nice(_walks(6, last='{x} < 10'))}",
         "resolvent_ff": f"{_with('nation_ring')} {nice(_walks(6))}",

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from .functions import cost, horn, measure, schedule
 from .operators import baseline, closure, fixpoint, joins, linear, rel, report
 from .plans import plan, unfold
+from .shipping import ship_package
 from .sources import edges as E
 from .sources import io
 from .sources.scratch import Scratch
@@ -367,6 +368,20 @@ def compose_once(spark: SparkSession, d: str) -> DataFrame:
     return ids(rel.compose(e, e), "src", "dst")
 
 
+def build_probe(spark: SparkSession, d: str) -> DataFrame:
+    """The growth step as an operator-at-a-time hash join that builds on the selected side."""
+    e = E.event_chain(spark, d)
+    seeds = e.where("dst % 10 = 0").select(F.col("src").alias("mid"), F.col("dst").alias("end"))
+    return ids(joins.build_probe(e.select(F.col("src").alias("start"), F.col("dst").alias("mid")), seeds, "mid"), "start", "mid", "end")
+
+
+def schedule_table(spark: SparkSession, d: str) -> DataFrame:
+    """The schedule of one parameter set by the table function."""
+    ship_package(spark)
+    spark.udtf.register("closure_engine_schedule", schedule.ScheduleTable)
+    return _rounded(spark.sql("SELECT * FROM closure_engine_schedule(10000L, 20, 1.0D, 8)"))
+
+
 def _bind(**at) -> Query:
     def run(spark, d):
         e = E.part_next(spark, d)
@@ -426,6 +441,7 @@ def queries() -> dict[str, Query]:
         "bind_bb": _bind(src=0, dst=7),
         "bind_tenth": bind_tenth,
         "compose_once": compose_once,
+        "build_probe": build_probe,
         "resolvent_bf": resolvent_bf,
         "resolvent_fb": resolvent_fb,
         "resolvent_ff": resolvent_ff,
@@ -491,6 +507,7 @@ def queries() -> dict[str, Query]:
         "cost_block_sweep": cost_block_sweep,
         "cost_selectivity_sweep": cost_selectivity_sweep,
         "cost_size_sweep": cost_size_sweep,
+        "schedule_table": schedule_table,
         "sharing_counts": sharing_counts,
         "level_profile": level_profile,
         "block_join_steps": block_join_steps,
