@@ -18,7 +18,7 @@ from .streaming import flow
 
 Query = Callable[[SparkSession, str], DataFrame]
 
-_REACH = "reach(X, Y) :- edge(X, Y). reach(X, Z) :- reach(X, Y), edge(Y, Z)."
+_CLOSURE = "linked(A, B) :- hop(A, B). linked(A, C) :- hop(A, B), linked(B, C)."
 
 
 def ids(df: DataFrame, *columns: str) -> DataFrame:
@@ -122,22 +122,22 @@ def resolvent_sizes(spark: SparkSession, d: str) -> DataFrame:
 
 def _catalog(edges: DataFrame) -> unfold.Catalog:
     catalog = unfold.Catalog()
-    catalog.register("edge", edges, ("src", "dst"))
+    catalog.register("hop", edges, ("src", "dst"))
     return catalog
 
 
 def resolvent_by_text(spark: SparkSession, d: str) -> DataFrame:
     """Nodes with a path of up to four edges to nation 3, each depth unfolded from program text."""
-    program, goal = horn.parse_program(_REACH), horn.parse_goal("reach(?, 3)")
+    program, goal = horn.parse_program(_CLOSURE), horn.parse_goal("linked(?, 3)")
     catalog = _catalog(E.nation_ring(spark, d))
     return ids(rel.union(*(unfold.to_dataframe(r, catalog, goal).select(F.col("a0").alias("src")) for r in unfold.resolvents(program, goal, 4))), "src")
 
 
 def resolvent_by_sql(spark: SparkSession, d: str) -> DataFrame:
     """The same from the SQL text of the resolvents."""
-    program, goal = horn.parse_program(_REACH), horn.parse_goal("reach(?, 3)")
-    E.nation_ring(spark, d).createOrReplaceTempView("edge")
-    texts = [unfold.to_sql(r, {"edge": ("src", "dst")}, goal) for r in unfold.resolvents(program, goal, 4)]
+    program, goal = horn.parse_program(_CLOSURE), horn.parse_goal("linked(?, 3)")
+    E.nation_ring(spark, d).createOrReplaceTempView("hop")
+    texts = [unfold.to_sql(r, {"hop": ("src", "dst")}, goal) for r in unfold.resolvents(program, goal, 4)]
     return ids(rel.union(*(spark.sql(t).select(F.col("a0").alias("src")) for t in texts)), "src")
 
 
@@ -226,7 +226,7 @@ def indirect_rewritten(spark: SparkSession, d: str) -> DataFrame:
 
 def fixpoint_mutual(spark: SparkSession, d: str) -> DataFrame:
     """Nodes at odd distance from nation 0 on the ring: two mutually recursive predicates."""
-    program = horn.parse_program("odd(X, Y) :- edge(X, Y). odd(X, Z) :- even(X, Y), edge(Y, Z). even(X, Z) :- odd(X, Y), edge(Y, Z).")
+    program = horn.parse_program("odd(X, Y) :- hop(X, Y). odd(X, Z) :- even(X, Y), hop(Y, Z). even(X, Z) :- odd(X, Y), hop(Y, Z).")
     rows = fixpoint.solve(program, _catalog(E.nation_ring(spark, d)), horn.parse_goal("odd(0, ?)"))
     return ids(rows.select(F.col("a1").alias("node")), "node")
 

@@ -58,9 +58,9 @@ def test_identity_sides(spark):
 
 
 def test_parser():
-    p = horn.parse_program("reach(X,Y) :- edge(X,Y). reach(X,Z) :- reach(X,Y), edge(Y,Z), X < Z. % note\n")
-    assert len(p.rules) == 2 and p.rules[1].body[2] == horn.Comparison(horn.Var("X"), "<", horn.Var("Z"))
-    assert horn.parse_goal("reach(?, 5)").adornment == "fb"
+    p = horn.parse_program("linked(A,B) :- hop(A,B). linked(A,C) :- hop(A,B), linked(B,C), A < C. % note\n")
+    assert len(p.rules) == 2 and p.rules[1].body[2] == horn.Comparison(horn.Var("A"), "<", horn.Var("C"))
+    assert horn.parse_goal("linked(?, 5)").adornment == "fb"
     for bad in ("r(X,Y) :- e(X,Z).", "r(X) :- e(X). s(X) :- r(X,X).", "r(X,Y) e(X,Y)."):
         with pytest.raises((ValueError, SyntaxError)):
             horn.parse_program(bad)
@@ -83,7 +83,7 @@ def test_rewriting_rejects_mutual_and_nonlinear():
 
 def test_resolvents_from_text(spark):
     e = {(1, 2), (2, 3), (3, 1), (3, 4)}
-    program = horn.parse_program("r(X,Y) :- e(X,Y). r(X,Z) :- r(X,Y), e(Y,Z).")
+    program = horn.parse_program("r(A,B) :- e(A,B). r(A,C) :- e(A,B), r(B,C).")
     catalog = unfold.Catalog({"e": io.facts(spark, e)})
     io.facts(spark, e).createOrReplaceTempView("e")
     for i, r in enumerate(unfold.resolvents(program, horn.parse_goal("r(?,?)"), 4)):
