@@ -8,7 +8,8 @@ segments; two sketches differ in at most as many bits as the sets differ in elem
 A pair that links differs in at most ``(|A| + |B|) * (den - num) / (den + num)``
 elements, so among one more segments at least one is equal (pigeonhole).  The segments
 are sparse, so each is carried as a linear 64-bit fingerprint (XOR of a random word per
-flipped bit); a 256-bit folded sketch is kept in full for a Hamming filter.
+flipped bit); folded sketches are kept in full for Hamming filters, 256 bits beside the
+segments and 2048 bits before whole sets are compared.
 
 *Size bands.*  The number of segments follows the band of the larger set.  A document
 emits its segments in the layout of its own band and, where a larger partner may lie in
@@ -40,18 +41,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
 
+from . import bits
 from .components import components
 from .store import Scratch
-from .textkit import NONSPACE, as_long, buffers, chunks, mix, shingles, split_words
+from .textkit import NONSPACE, as_long, buffers, chunks, mix, settled, shingles, split_words
 
 SIGNATURE = "doc_id long, n_shingles long, d1 long, d2 long, s0 long, s1 long, s2 long, s3 long, segments array<long>"
 _TO_SEGMENT = np.uint64(0xA0761D6478BD642F)
 _TO_WORD = np.uint64(0xE7037ED1A0B428DB)
+_TO_WIDE = np.uint64(0x8EBC6AF09C88C6E3)
+WIDE_WORDS = 32
 
 
 class Layout:
@@ -154,14 +159,25 @@ def _signatures(width: int, layout: Layout):
     return run
 
 
-def _sets(width: int):
+def _sets(width: int, wanted):
+    """Arrow function: the shingle sets of the texts that may be needed."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            batch = batch.filter(pa.compute.is_valid(batch.column("doc_id")))
+            batch = batch.filter(pa.array(bits.hit(wanted.value, bits.id_cell(batch.column("doc_id").to_numpy(zero_copy_only=False)))))
             raw, offsets = buffers(batch.column("text"))
             for lo, hi in chunks(offsets):
+                rows = hi - lo
                 text, h = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], width)
-                ends = np.append(0, np.cumsum(np.bincount(text, minlength=hi - lo)))
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(as_long(h)))], ["doc_id", "shingles"])
+                n = np.bincount(text, minlength=rows)
+                place, wide = mix(h ^ _TO_WIDE), np.zeros(rows * WIDE_WORDS, dtype=np.uint64)
+                np.bitwise_xor.at(wide, text * WIDE_WORDS + (place & np.uint64(WIDE_WORDS - 1)).astype(np.int64), np.uint64(1) << (place >> np.uint64(58)))
+                lists = lambda ends, values: pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(as_long(values)))
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column("doc_id").slice(lo, rows), pa.array(n), lists(np.arange(0, len(wide) + 1, WIDE_WORDS), wide), lists(np.append(0, np.cumsum(n)), h)],
+                    ["doc_id", "n", "sketch", "shingles"],
+                )
 
     return run
 
@@ -179,13 +195,21 @@ class ParityJoin:
         """Size and Hamming bounds for two aliased nodes."""
         num, den = self.layout.num, self.layout.den
         na, nb = F.col(f"{a}.n_shingles"), F.col(f"{b}.n_shingles")
-        bits = sum((F.bit_count(F.col(f"{a}.s{k}").bitwiseXOR(F.col(f"{b}.s{k}"))) for k in range(1, 4)), F.bit_count(F.col(f"{a}.s0").bitwiseXOR(F.col(f"{b}.s0"))))
-        return (na * den >= nb * num) & (nb * den >= na * num) & (bits * (den + num) <= (na + nb) * (den - num))
+        apart = sum((F.bit_count(F.col(f"{a}.s{k}").bitwiseXOR(F.col(f"{b}.s{k}"))) for k in range(1, 4)), F.bit_count(F.col(f"{a}.s0").bitwiseXOR(F.col(f"{b}.s0"))))
+        return (na * den >= nb * num) & (nb * den >= na * num) & (apart * (den + num) <= (na + nb) * (den - num))
 
     def _verify(self, pairs: DataFrame) -> DataFrame:
         """The candidate pairs (a, b) whose sets reach the threshold."""
-        needed = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-        sets = self.documents.join(needed, "doc_id", "left_semi").mapInArrow(_sets(self.width), "doc_id long, shingles array<long>")
+        needed = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "needed")
+        sets = self.documents.mapInArrow(settled(_sets(self.width, bits.table(needed, bits.ID_CELL))), "doc_id long, n long, sketch array<long>, shingles array<long>")
+        sets = self.scratch.keep(sets.join(needed, "doc_id", "left_semi"), "sets")
+        self.scratch.release()
+        num, den = self.layout.num, self.layout.den
+        one = sets.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
+        two = sets.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
+        apart = F.aggregate(F.zip_with("sa", "sb", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda t, x: t + x)
+        close = pairs.join(one, "a").join(two, "b").where(apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num)).select("a", "b").distinct()
+        pairs = self.scratch.keep(close, "close")
         left = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
         right = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
         common = F.size(F.array_intersect("x", "y"))
@@ -200,7 +224,7 @@ class ParityJoin:
 
     def classes(self) -> tuple[DataFrame, DataFrame]:
         """(all signatures, smallest id of each class of equal sets)."""
-        every = self.scratch.keep(self.documents.mapInArrow(_signatures(self.width, self.layout), SIGNATURE), "signatures")
+        every = self.scratch.keep(self.documents.mapInArrow(settled(_signatures(self.width, self.layout)), SIGNATURE), "signatures")
         heads = self.scratch.keep(every.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("head")), "heads")
         return every, heads
 
@@ -218,7 +242,9 @@ class ParityJoin:
         stars = shared.select(F.col("low").alias("a"), F.col("doc_id").alias("b")).unionByName(shared.select(F.col("doc_id").alias("a"), F.col("high").alias("b"))).where("a < b").distinct()
         members = keep(every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").join(shared.select("doc_id").distinct(), "doc_id", "left_semi").select(*nodes).distinct(), "members")
         first = keep(self._bounded(stars, members), "stars")
+        self.scratch.release()
         linked = keep(self._verify(first), "linked")
+        self.scratch.release()
         found = components(linked, self.scratch)
         placed = shared.select("key", "doc_id").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         open_ = placed.withColumn("one", F.min("component").over(same)).withColumn("other", F.max("component").over(same)).where("one < other").select("key", "doc_id", "component")
