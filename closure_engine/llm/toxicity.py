@@ -31,10 +31,10 @@ from pyspark.sql import types as T
 from closure_engine.shipping import ship_package
 
 from .store import Scratch
-from .textkit import _SALT, ALNUM, LOWER, _Powers, as_long, buffers, chunks, mix, split_words
+from .textkit import _SALT, ALNUM, LOWER, _Powers, as_long, buffers, chunks, mix, settled, split_words
 
 PREFIXES = (4, 6, 8)
-FEATURES = 4096
+FEATURES = 1024
 LEAST_ROWS = 3
 
 
@@ -114,7 +114,7 @@ class Chain:
         return out
 
 
-def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 150) -> Linear:
+def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 100) -> Linear:
     """Logistic regression on presence pairs (row, col) and dense columns ``extra``."""
     n, k = len(y), extra.shape[1]
     if n == 0 or y.min() == y.max():
@@ -135,7 +135,7 @@ def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y
     return Linear(w[:size] * ratio, w[size:-1] / scale, float(w[-1]))
 
 
-def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str], max_rows: int = 20_000, folds: int = 5) -> Chain:
+def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str], max_rows: int = 12_000, folds: int = 5) -> Chain:
     """Chain over ``categories`` (name -> SQL expression over ``labels`` giving 0, 1 or null), in their order."""
     spark = documents.sparkSession
     ship_package(spark)
@@ -149,7 +149,7 @@ def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str
     kind = f"id long, {', '.join(f'y{k} int' for k in range(len(names)))}, fold int"
     sample = scratch.keep(rows.withColumn("id", F.col("id").cast("long")), "sample")
     sizes = sample.agg(F.count("*"), *(F.sum(f"y{k}") for k in range(len(names)))).first()
-    per = sample.mapInArrow(_per_row(None), f"{kind}, features array<long>").select(F.explode("features").alias("feature"), *(f"y{k}" for k in range(len(names))))
+    per = sample.mapInArrow(settled(_per_row(None)), f"{kind}, features array<long>").select(F.explode("features").alias("feature"), *(f"y{k}" for k in range(len(names))))
     seen = scratch.keep(per.groupBy("feature").agg(F.count("*").alias("n"), *(F.sum(f"y{k}").alias(f"y{k}") for k in range(len(names)))).where(F.col("n") >= LEAST_ROWS), "seen")
     chosen: set[int] = set()
     for k in range(len(names)):
@@ -159,15 +159,15 @@ def fit_chain(documents: DataFrame, labels: DataFrame, categories: dict[str, str
         chi = F.pow(a * d - b * c, F.lit(2.0)) * total / ((a + b) * (c + d + 1) * (a + c + 1) * (b + d + 1))
         chosen.update(r.feature & 0xFFFFFFFFFFFFFFFF for r in seen.select("feature", chi.alias("chi")).orderBy(F.desc("chi"), "feature").limit(FEATURES).collect())
     model = Chain(names, np.array(sorted(chosen), dtype=np.uint64))
-    data = sample.mapInArrow(_per_row(model.chosen), f"{kind}, features array<long>").orderBy("id").collect()  # at most max_rows rows of chosen features
+    data = sample.mapInArrow(settled(_per_row(model.chosen)), f"{kind}, features array<long>").orderBy("id").toArrow().combine_chunks()  # at most max_rows rows of chosen features
     scratch.drop(sample, seen)
-    counts = np.array([len(r.features) for r in data], dtype=np.int64)
-    row = np.repeat(np.arange(len(data)), counts)
-    col = np.array([f for r in data for f in r.features], dtype=np.int64)
-    fold = np.array([r.fold for r in data], dtype=np.int64)
+    lists = data.column("features").combine_chunks()
+    row = np.repeat(np.arange(len(data)), np.diff(lists.offsets.to_numpy()))
+    col = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
+    fold = data.column("fold").to_numpy()
     earlier = np.zeros((len(data), 0))
     for k in range(len(names)):
-        y = np.array([r[f"y{k}"] for r in data], dtype=float)
+        y = data.column(f"y{k}").to_numpy().astype(float)
         model.models.append(fit_linear(row, col, len(chosen), earlier, y))
         if k + 1 == len(names):
             break
@@ -203,7 +203,7 @@ def score_documents(documents: DataFrame, model: Chain, keep: list[str]) -> Data
 
     rows = documents.select(*keep, F.col("text").cast("string").alias("__text"))
     schema = T.StructType([*(rows.schema[c] for c in keep), T.StructField("__p", T.ArrayType(T.DoubleType()))])
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(settled(run), schema)
 
 
 #: the labelled categories, in chain order
