@@ -28,8 +28,11 @@ from pyspark.sql import types as T
 
 from closure_engine.shipping import ship_package
 
+from .textkit import buffers, chunks, settled
+
 WIDE = 128
-CACHE = 1 << 18
+CACHE = 3 << 16
+PASS_BYTES = 1 << 21
 NONE = np.iinfo(np.int64).max
 
 
@@ -165,6 +168,7 @@ class Codec:
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.merges = Merges(ranks)
         self.find = regex.compile(pattern).findall
+        self.text_of = {i: str(i) for i in self.merges.token}
         self.known: dict[str, int] = {}
         self.ids: list[list[int]] = []
         self.written: list[str] = []
@@ -192,10 +196,14 @@ class Codec:
                 for (p, _), ids in zip(part, encode_side_by_side([b for _, b in part], self.merges), strict=True):
                     self._add(p, ids)
 
+    def trim(self) -> None:
+        """Forget the pieces; the worker may go on to other work."""
+        self.known, self.ids, self.written, self.read = {}, [], [], []
+
     def _add(self, piece: str, ids: list[int]) -> None:
         self.known[piece] = len(self.ids)
         self.ids.append(ids)
-        self.written.append(" ".join(map(str, ids)))
+        self.written.append(" ".join([self.text_of[i] for i in ids]))
         self.read.append(self.decode(ids))
 
     def split(self, text: str) -> list[str]:
@@ -229,24 +237,13 @@ def _ship(df: DataFrame, path: str) -> str:
     return path.rsplit("/", 1)[-1]
 
 
-def groups(texts: list[str], limit: int = 1 << 21) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of about ``limit`` characters in sum."""
-    lo = total = 0
-    for i, t in enumerate(texts):
-        total += len(t)
-        if total >= limit:
-            yield lo, i + 1
-            lo, total = i + 1, 0
-    if lo < len(texts):
-        yield lo, len(texts)
-
-
-def _over(codec: Codec, texts: list[str]) -> Iterator[tuple[int, list[str]]]:
-    """(text number, pieces) for every text, all pieces known."""
-    for lo, hi in groups(texts):
-        found = [codec.split(t) for t in texts[lo:hi]]
+def _over(codec: Codec, column: pa.Array) -> Iterator[list[str]]:
+    """Pieces of every text, all known; a few megabytes are held as Python strings at a time."""
+    _, offsets = buffers(column)
+    for lo, hi in chunks(offsets, PASS_BYTES):
+        found = [codec.split(t or "") for t in column.slice(lo, hi - lo).to_pylist()]
         codec.learn({p for pieces in found for p in pieces})
-        yield from enumerate(found, lo)
+        yield from found
 
 
 def encode(df: DataFrame, path: str, pattern: str, text: str = "text", into: str = "ids") -> DataFrame:
@@ -260,11 +257,11 @@ def encode(df: DataFrame, path: str, pattern: str, text: str = "text", into: str
     def run(batches):
         codec = _codec(name, pattern)
         for batch in batches:
-            texts = [t or "" for t in batch.column(text).to_pylist()]
-            ids = [[i for p in pieces for i in codec.ids[codec.known[p]]] for _, pieces in _over(codec, texts)]
+            ids = [[i for p in pieces for i in codec.ids[codec.known[p]]] for pieces in _over(codec, batch.column(text))]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(ids, pa.list_(pa.int32()))], [*rest, into])
+        codec.trim()
 
-    return df.mapInArrow(run, T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.ArrayType(T.IntegerType()))]))
+    return df.mapInArrow(settled(run), T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.ArrayType(T.IntegerType()))]))
 
 
 def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", into: str = "decoded") -> DataFrame:
@@ -278,7 +275,7 @@ def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", into: str =
             back = [codec.decode(x or []) for x in batch.column(ids).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(back, pa.binary())], [*rest, into])
 
-    return df.mapInArrow(run, T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.BinaryType())]))
+    return df.mapInArrow(settled(run), T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.BinaryType())]))
 
 
 DIGEST = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -295,9 +292,9 @@ def encoding_digests(documents: DataFrame, path: str, pattern: str) -> DataFrame
     def run(batches):
         codec = _codec(name, pattern)
         for batch in batches:
-            texts = [t or "" for t in batch.column("text").to_pylist()]
-            rows = [codec.digest(pieces) for _, pieces in _over(codec, texts)]
+            rows = [codec.digest(pieces) for pieces in _over(codec, batch.column("text"))]
             n, ids, back = zip(*rows, strict=True) if rows else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        codec.trim()
 
-    return documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, DIGEST)
+    return documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(settled(run), DIGEST)

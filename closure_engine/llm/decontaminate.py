@@ -31,7 +31,7 @@ from pyspark.sql import types as T
 
 from closure_engine.shipping import ship_package
 
-from .textkit import ALNUM, Words, as_long, buffers, chunks, shingle_hash, shingles, spans, split_words, word_hashes
+from .textkit import ALNUM, Words, as_long, buffers, chunks, settled, shingle_hash, shingles, spans, split_words, word_hashes
 
 #: names of working columns
 TEXT, N_WORDS, HITS, ITEMS = "__dc_text", "__dc_n_words", "__dc_hits", "__dc_items"
@@ -186,12 +186,12 @@ def mark(documents: DataFrame, benchmark: DataFrame, keep: list[str], window: in
         count = {}
         if found:
             sent = spark.sparkContext.broadcast({q: np.array(sorted(v), dtype=np.uint64) for q, v in vocabulary.items()})
-            counts = documents.select("text").mapInArrow(_counter(sent), "width long, token long, n long").groupBy("width", "token").agg(F.sum("n").alias("n"))
+            counts = documents.select("text").mapInArrow(settled(_counter(sent)), "width long, token long, n long").groupBy("width", "token").agg(F.sum("n").alias("n"))
             count = {(r.width, r.token & 0xFFFFFFFFFFFFFFFF): r.n for r in counts.toLocalIterator()}  # at most the shingles of one block
         index = spark.sparkContext.broadcast(build_index(found, width, count))
         carried = [*keep, *([TEXT] if b < blocks - 1 else [])]
         fields = [f for f in state.schema.fields if f.name in (*carried, N_WORDS, HITS, ITEMS)]
-        state = state.mapInArrow(_marker(index, carried), T.StructType(fields))
+        state = state.mapInArrow(settled(_marker(index, carried)), T.StructType(fields))
     return state
 
 

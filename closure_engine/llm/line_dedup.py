@@ -44,17 +44,17 @@ from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
 
+from . import bits
 from .store import Scratch
-from .textkit import ALNUM, Words, buffers, chunks, mix, spans, split_words
+from .textkit import ALNUM, Words, buffers, chunks, mix, settled, spans, split_words
 
 SKETCH_BITS = 20
 CELLS = 1 << 16  # counters in one row of the sketch
 LEVELS = 6  # rarity levels per doubling of the count
 BUCKET = 1 << 21  # occurrences of a word beyond which its bucket is cut
 WORDS_PER_PART = 2_000_000
-FLUSH = 1_000_000
+FLUSH = 600_000
 SMALL = 512
-BLOOM_BITS = 1 << 24
 SKETCH_WORDS = 8
 BITS = [f"s{k}" for k in range(SKETCH_WORDS)]
 _D1, _D2 = np.uint64(0x8CB92BA72F3D8DD7), np.uint64(0xABC98388FB8FAC03)
@@ -164,9 +164,9 @@ def _read_lines(raw: np.ndarray, offsets: np.ndarray, level: np.ndarray):
     text = np.searchsorted(first, at, side="right") - 1
     rows = np.zeros(len(at), dtype=LINE)
     d1, d2 = _digests(line, h, total)
-    bits = np.zeros(total, dtype=np.uint64)
-    np.bitwise_xor.at(bits, line, np.uint64(1) << (mix(h ^ _D2) & np.uint64(63)))
-    rows["line"], rows["n"], rows["d1"], rows["d2"], rows["bits"] = at - first[text], n[at], d1[at], d2[at], bits[at]
+    parity = np.zeros(total, dtype=np.uint64)
+    np.bitwise_xor.at(parity, line, np.uint64(1) << (mix(h ^ _D2) & np.uint64(63)))
+    rows["line"], rows["n"], rows["d1"], rows["d2"], rows["bits"] = at - first[text], n[at], d1[at], d2[at], parity[at]
     return rows, text, h, (np.cumsum(n) - n)[at]
 
 
@@ -398,18 +398,19 @@ def _joiner(num: int, den: int, first: int):
     return run
 
 
-def _set_reader(level, bloom):
+def _set_reader(level, of_line, of_text):
     """Arrow function: the words of the lines that may be needed."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
+            batch = batch.filter(pa.array(bits.hit(of_text.value, bits.id_cell(ids))))
+            ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             raw, offsets = buffers(batch.column("text"))
             for lo, hi in chunks(offsets):
                 rows, text, h, begin = _read_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], level.value)
                 tag = _tag(rows["d1"])
-                ids = batch.column("doc_id").slice(lo, hi - lo).to_numpy(zero_copy_only=False)
-                cell = (tag.astype(np.int64) ^ ids[text] ^ (rows["line"].astype(np.int64) << 8)) & (BLOOM_BITS - 1)
-                at = np.flatnonzero((bloom.value[cell >> 6] >> (cell & 63).astype(np.uint64)) & np.uint64(1))
+                at = np.flatnonzero(bits.hit(of_line.value, tag.astype(np.int64) ^ ids[lo:hi][text] ^ (rows["line"].astype(np.int64) << 8)))
                 n = rows["n"][at].astype(np.int64)
                 words = h[spans(begin[at], n)]
                 sketch = np.zeros(SKETCH_WORDS * len(at), dtype=np.uint64)
@@ -443,17 +444,17 @@ class LineDedup:
 
     def _levels(self):
         """Rarity level of each counter, broadcast, and the number of words; the table has a fixed number of cells."""
-        per_task = self.texts.select("text").mapInArrow(_counts, "block int, data binary")
+        per_task = self.texts.select("text").mapInArrow(settled(_counts), "block int, data binary")
         level, words = np.zeros(1 << SKETCH_BITS, dtype=np.uint8), 0
-        for r in per_task.repartition((1 << SKETCH_BITS) // CELLS, "block").mapInArrow(_add_counts, "block int, data binary, n long").collect():
+        for r in per_task.repartition((1 << SKETCH_BITS) // CELLS, "block").mapInArrow(settled(_add_counts), "block int, data binary, n long").collect():
             level[r.block * CELLS : (r.block + 1) * CELLS] = np.frombuffer(r.data, dtype=np.uint8)
             words += r.n
         return self.spark.sparkContext.broadcast(level), words
 
     def _find(self) -> DataFrame:
-        sent = self.texts.mapInArrow(_sender(self.level, self.num, self.den, self.parts), PACKED)
+        sent = self.texts.mapInArrow(settled(_sender(self.level, self.num, self.den, self.parts)), PACKED)
         dealt = sent.repartition(self.parts, "part").sortWithinPartitions("part")
-        found = self.scratch.keep(dealt.mapInArrow(_joiner(self.num, self.den, self.first), FOUND_SQL), "found")
+        found = self.scratch.keep(dealt.mapInArrow(settled(_joiner(self.num, self.den, self.first)), FOUND_SQL), "found")
         del sent, dealt
         self.scratch.release()
         return found
@@ -461,14 +462,11 @@ class LineDedup:
     def _sets(self, nodes: DataFrame) -> DataFrame:
         """(doc_id, mark, line, tag, n, parity words, words) of the lines in ``nodes``.
 
-        A bit table of a fixed size lets most other lines be left out before the exchange.
+        Bit tables of a fixed size let most other texts and lines be left out before the exchange.
         """
-        marked = nodes.select(F.expr(f"(cast(tag AS bigint) ^ doc_id ^ shiftleft(cast(line AS bigint), 8)) & {BLOOM_BITS - 1}").alias("cell"))
-        filled = marked.groupBy(F.expr("shiftright(cell, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(cell & 63 AS int)))").alias("bits")).collect()  # at most BLOOM_BITS / 64 rows
-        bloom = np.zeros(BLOOM_BITS >> 6, dtype=np.uint64)
-        for r in filled:
-            bloom[r.word] = np.uint64(r.bits & 0xFFFFFFFFFFFFFFFF)
-        sets = self.texts.mapInArrow(_set_reader(self.level, self.spark.sparkContext.broadcast(bloom)), f"doc_id long, mark long, line int, tag int, n int, {', '.join(f'{c} long' for c in BITS)}, words array<long>")
+        of_line = bits.table(nodes, "cast(tag AS bigint) ^ doc_id ^ shiftleft(cast(line AS bigint), 8)")
+        of_text = bits.table(nodes, bits.ID_CELL)
+        sets = self.texts.mapInArrow(settled(_set_reader(self.level, of_line, of_text)), f"doc_id long, mark long, line int, tag int, n int, {', '.join(f'{c} long' for c in BITS)}, words array<long>")
         sets = self.scratch.keep(sets.join(nodes, NODE, "left_semi"), "sets")
         self.scratch.release()
         return sets

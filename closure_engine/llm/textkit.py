@@ -11,7 +11,8 @@ holds; a text longer than a chunk gets a chunk of its own.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -147,6 +148,26 @@ def shingles(words: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
     return mix(acc[at]), at
 
 
+def settled(run: Callable) -> Callable:
+    """An Arrow function that gives freed memory back when its task ends.
+
+    Python workers are kept for later tasks; what their allocators hold on to would add up
+    beside the executor's heap.
+    """
+
+    def task(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library: nothing to give back
+                pass
+
+    return task
+
+
 def word_hashes(text: str, word_bytes: np.ndarray = ALNUM) -> np.ndarray:
     """Hashes of the words of one text."""
     raw = np.frombuffer(text.encode(), dtype=np.uint8)

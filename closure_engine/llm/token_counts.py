@@ -23,8 +23,11 @@ from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
 
+from .textkit import buffers, chunks, settled
+
 SPLIT = 1 << 13
 BATCH = 1 << 17
+PASS_BYTES = 1 << 21
 MARK = "▁"
 
 
@@ -92,12 +95,14 @@ def count_tokens(documents: DataFrame, path: str, limit: int = 4096) -> DataFram
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count, split = _counter(name)
         for batch in batches:
-            texts = [t or "" for t in batch.column("text").to_pylist()]
-            tokens = [0] * len(texts)
-            for owner, parts in byte_batches(texts, split):
-                for i, n in zip(owner, count(parts), strict=True):
-                    tokens[i] += n
+            _, offsets = buffers(batch.column("text"))
+            tokens = [0] * batch.num_rows
+            for lo, hi in chunks(offsets, PASS_BYTES):
+                texts = [t or "" for t in batch.column("text").slice(lo, hi - lo).to_pylist()]
+                for owner, parts in byte_batches(texts, split):
+                    for i, n in zip(owner, count(parts), strict=True):
+                        tokens[lo + i] += n
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("n_bytes"), pa.array(tokens, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
 
     rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.coalesce(F.octet_length("text"), F.lit(0)).cast("long").alias("n_bytes"))
-    return rows.mapInArrow(run, "doc_id long, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
+    return rows.mapInArrow(settled(run), "doc_id long, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)

@@ -29,7 +29,7 @@ from pyspark.sql import types as T
 
 from closure_engine.shipping import ship_package
 
-from .textkit import buffers
+from .textkit import buffers, settled
 
 VECTOR_STEPS = 2048
 
@@ -139,7 +139,7 @@ def judge_urls(pages: DataFrame, rules: list[Rule], default: str = "allow", url:
     path = F.regexp_extract(address, r"(?s)^.*?://[^/?#]*([^?#]*)", 1)
     rows = pages.select(*kept, host.alias("host"), path.alias("path")).withColumn("__whole", F.concat("host", "path"))
     fields = [*(rows.schema[c] for c in kept), *(T.StructField(c, T.StringType()) for c in ("host", "path", "rule")), T.StructField("matched", T.ArrayType(T.StringType())), T.StructField("verdict", T.StringType())]
-    return rows.mapInArrow(run, T.StructType(fields))
+    return rows.mapInArrow(settled(run), T.StructType(fields))
 
 
 #: fixed values: host rules of the registered query
