@@ -147,7 +147,7 @@ def walk_counts(spark: SparkSession, d: str) -> DataFrame:
 
 
 def walk_paths(spark: SparkSession, d: str) -> DataFrame:
-    rows = closure.walk_paths(E.part_tree(spark, d), 0, 11)
+    rows = closure.walk_paths(E.part_tree(spark, d), 0, 1 << 16)
     return rows.select(F.col("src").cast("bigint").alias("src"), F.array_join(F.transform("path", lambda x: x.cast("string")), ">").alias("path"))
 
 
