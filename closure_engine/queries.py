@@ -198,7 +198,7 @@ def linear_both_bound(spark: SparkSession, d: str) -> DataFrame:
     m, f, p = E.triple_same_generation(spark, d)
     n = io.load(spark, d, "part").agg(F.count("*").alias("n"))
     bindings = spark.range(20).crossJoin(F.broadcast(n)).select(F.col("id").alias("qid"), (F.col("n") - 1 - F.col("id")).alias("a"), F.expr("(n - 1 - id) div 2 - id % 3").alias("c"))
-    return ids(linear.both_bound(m, f, p, bindings, 16), "qid", "depth")
+    return ids(linear.both_bound(m, f, p, bindings, 1 << 16), "qid", "depth")
 
 
 def linear_as_closure(spark: SparkSession, d: str) -> DataFrame:

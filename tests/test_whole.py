@@ -15,3 +15,14 @@ def parts(spark, folder, n):
 def test_walk_paths_to_the_deepest_part(spark, tmp_path):
     want = {(k, ">".join(str(k >> i) for i in range(k.bit_length() + 1))) for k in range(1, 5000)}
     assert pairs(queries.walk_paths(spark, parts(spark, tmp_path, 5000))) == want
+
+
+def test_both_bound_meets_at_the_top_of_a_deep_tree(spark, tmp_path):
+    n = 70_000
+    chain = lambda x: [x >> i for i in range(x.bit_length() + 1)]
+    want = set()
+    for k in range(20):
+        up, down = chain(n - 1 - k), chain((n - 1 - k) // 2 - k % 3)
+        want |= {(k, i) for i in range(1, len(up)) if i <= len(down) and up[i] == down[i - 1]}
+    assert max(i for _, i in want) == 17
+    assert pairs(queries.linear_both_bound(spark, parts(spark, tmp_path, n))) == want
