@@ -78,16 +78,16 @@ def single_wavefront(edges: DataFrame, bindings: DataFrame, max_depth: int) -> D
     """One wave from the first constant; unseen nodes only."""
     scratch = Scratch(edges.sparkSession, "single")
     targets = bindings.select("qid", F.col("c").alias("node"))
-    wave, seen, out = bindings.select("qid", F.col("a").alias("node")), Seen(scratch), None
-    seen.add(wave.limit(0))
+    wave, seen = bindings.select("qid", F.col("a").alias("node")), Seen(scratch)
+    seen.add(wave.select("qid", "node", F.lit(-1).alias("depth")).limit(0))
     for depth in range(1, max_depth + 1):
-        wave = scratch.keep(step(wave, edges).join(seen.all(), ["qid", "node"], "left_anti"), "wave")
-        hit = scratch.keep(wave.join(targets, ["qid", "node"], "left_semi").select("qid", F.lit(depth).alias("depth")), "answers")
-        seen.add(wave)
-        out = hit if out is None else out.unionByName(hit)
+        fresh = step(wave, edges).join(seen.all().select("qid", "node"), ["qid", "node"], "left_anti")
+        reached = scratch.keep(fresh.select("qid", "node", F.lit(depth).alias("depth")), "wave")
+        seen.add(reached)
+        wave = reached.select("qid", "node")
         if stop.on_empty(wave):
             break
-    return out.groupBy("qid").agg(F.min("depth").alias("depth"))
+    return seen.all().join(targets, ["qid", "node"], "left_semi").groupBy("qid").agg(F.min("depth").alias("depth"))
 
 
 def tree(edges: DataFrame, first: DataFrame, last: DataFrame, depth: int, policy: str) -> DataFrame:

@@ -471,7 +471,7 @@ def queries() -> dict[str, Query]:
         "serial_queue": _baseline(baseline.serial_queue, "nation_ring", 6),
         "independent": _baseline(baseline.independent, "nation_ring", 6),
         "double_wavefront": _baseline(baseline.double_wavefront, "nation_ring", 6),
-        "single_wavefront": _baseline(baseline.single_wavefront, "order_chain", 30),
+        "single_wavefront": _baseline(baseline.single_wavefront, "order_chain", 1 << 20),
         "naive_rounds": naive_rounds,
         "tree_t6_shared": _tree("shared"),
         "tree_t6_balanced": _tree("balanced"),

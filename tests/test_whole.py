@@ -26,3 +26,12 @@ def test_both_bound_meets_at_the_top_of_a_deep_tree(spark, tmp_path):
         want |= {(k, i) for i in range(1, len(up)) if i <= len(down) and up[i] == down[i - 1]}
     assert max(i for _, i in want) == 17
     assert pairs(queries.linear_both_bound(spark, parts(spark, tmp_path, n))) == want
+
+
+def test_single_wavefront_follows_a_long_chain(spark, tmp_path):
+    n = 45
+    spark.range(n).selectExpr("id AS o_orderkey", "0L AS o_custkey", "timestamp '2020-01-01' + make_interval(0, 0, 0, cast(id AS int)) AS o_orderdate").write.parquet(f"{tmp_path}/orders.parquet")
+    goals = [(k, k, (7 * k + 3) % n) for k in range(20)] + [(k + 100, k, k + 3) for k in range(20)]
+    want = {(q, c - a) for q, a, c in goals if c > a}
+    assert max(i for _, i in want) > 30
+    assert pairs(queries.queries()["single_wavefront"](spark, str(tmp_path))) == want
