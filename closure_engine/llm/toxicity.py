@@ -34,7 +34,7 @@ from .store import Scratch
 from .textkit import _SALT, ALNUM, LOWER, _Powers, as_long, buffers, chunks, mix, settled, split_words
 
 PREFIXES = (4, 6, 8)
-FEATURES = 1024
+FEATURES = 4096
 LEAST_ROWS = 3
 
 
@@ -114,7 +114,7 @@ class Chain:
         return out
 
 
-def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 100) -> Linear:
+def fit_linear(row: np.ndarray, col: np.ndarray, size: int, extra: np.ndarray, y: np.ndarray, l2: float = 1e-3, steps: int = 150) -> Linear:
     """Logistic regression on presence pairs (row, col) and dense columns ``extra``."""
     n, k = len(y), extra.shape[1]
     if n == 0 or y.min() == y.max():
