@@ -6,9 +6,16 @@ merging it with its right neighbour; every inner node keeps the leftmost minimum
 root names the next merge; a merge changes three leaves (itself, the swallowed token and
 the left neighbour), each updated along one path to the root.
 
-Pieces of a batch are distinct strings of similar length, so their trees lie side by side
-in one array and every step advances all of them.  A piece longer than ``WIDE`` gets a
-tree of its own, walked by scalar code.  Encoded pieces are kept in a bounded cache.
+Texts are split by the pattern, a few megabytes at a time; everything after that works on
+Arrow buffers and NumPy arrays.  The distinct pieces of a chunk of similar length have their
+trees side by side in one array, and every step advances all of them.  A piece longer than
+``WIDE`` gets a tree of its own, walked by scalar code.  Encoded pieces are kept in a bounded
+cache.  Written ids and decoded bytes of a chunk are taken from the vocabulary into one buffer,
+of which every text owns a slice.
+
+Defined results: null text counts as empty and an empty text has no ids; rows are independent, so
+repeated rows and ids repeat their results; empty tables give empty results; ``encode`` and
+``decode`` keep all other columns and replace one of the name they write.
 """
 
 from __future__ import annotations
@@ -16,10 +23,13 @@ from __future__ import annotations
 import base64
 import hashlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark import SparkFiles
 from pyspark.sql import DataFrame
@@ -28,7 +38,7 @@ from pyspark.sql import types as T
 
 from closure_engine.shipping import ship_package
 
-from .textkit import buffers, chunks, settled
+from .textkit import buffers, chunks, settled, spans
 
 WIDE = 128
 CACHE = 3 << 16
@@ -54,6 +64,7 @@ class Merges:
         self.pairs = pairs
         keys = np.array(sorted(pairs), dtype=np.int64)
         self.keys, self.rank_of = keys, np.array([pairs[k] for k in keys.tolist()], dtype=np.int64)
+        self.of_bytes = self.look(np.repeat(self.byte, 256), np.tile(self.byte, 256))
 
     def look(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Rank of each pair, NONE where the tokens do not join."""
@@ -62,23 +73,22 @@ class Merges:
         return np.where(self.keys[at] == key, self.rank_of[at], NONE)
 
 
-def encode_side_by_side(pieces: list[bytes], m: Merges) -> list[list[int]]:
-    """Token ids of pieces of 2 to WIDE bytes, all trees in one array."""
-    n, longest = len(pieces), max(map(len, pieces))
+def encode_side_by_side(raw: np.ndarray, starts: np.ndarray, length: np.ndarray, m: Merges) -> tuple[np.ndarray, np.ndarray]:
+    """(token ids one piece after another, ids per piece) of pieces of 2 to WIDE bytes of ``raw``, all trees in one array."""
+    n, longest = len(starts), int(length.max())
     leaves = 1 << max(1, (longest - 1).bit_length())
     bits = leaves.bit_length()
-    length = np.array([len(p) for p in pieces])
-    text = np.frombuffer(b"".join(p.ljust(longest, b"\0") for p in pieces), dtype=np.uint8).reshape(n, longest)
+    place = np.arange(longest)
+    inside = place < length[:, None]
+    text = raw[np.minimum(starts[:, None] + place, len(raw) - 1)].astype(np.int64)
     token = m.byte[text]
-    inside = np.arange(longest)[None, :] < length[:, None]
     token[~inside] = -1
-    after = np.tile(np.arange(1, longest + 1), (n, 1))
-    before = np.tile(np.arange(-1, longest - 1), (n, 1))
+    after = np.tile(place + 1, (n, 1))
+    before = np.tile(place - 1, (n, 1))
     tree = np.full((n, 2 * leaves), NONE, dtype=np.int64)
-    rank = m.look(token[:, :-1], token[:, 1:])
+    rank = m.of_bytes[(text[:, :-1] << 8) + text[:, 1:]]
     rank[~inside[:, 1:]] = NONE
-    leaf = np.where(rank == NONE, NONE, (rank << bits) + np.arange(longest - 1)[None, :])
-    tree[:, leaves : leaves + longest - 1] = leaf
+    tree[:, leaves : leaves + longest - 1] = np.where(rank == NONE, NONE, (rank << bits) + place[:-1])
     for top in (leaves >> k for k in range(1, bits)):
         np.minimum(tree[:, 2 * top : 4 * top : 2], tree[:, 2 * top + 1 : 4 * top : 2], out=tree[:, top : 2 * top])
 
@@ -111,8 +121,7 @@ def encode_side_by_side(pieces: list[bytes], m: Merges) -> list[list[int]]:
         put(row[has], prior[has], np.where(r == NONE, NONE, (r << bits) + prior[has]))
         row = row[tree[row, 1] != NONE]
     live = token >= 0
-    flat, ends = token[live].tolist(), np.cumsum(live.sum(axis=1)).tolist()
-    return [flat[a:b] for a, b in zip([0, *ends], ends, strict=False)]
+    return token[live], live.sum(axis=1)
 
 
 def encode_alone(piece: bytes, m: Merges) -> list[int]:
@@ -162,67 +171,113 @@ def encode_alone(piece: bytes, m: Merges) -> list[int]:
     return [t for t in token if t >= 0]
 
 
+def _begin(count: np.ndarray) -> np.ndarray:
+    return np.cumsum(count) - count
+
+
+def _bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(bytes, offsets) of a binary column without nulls."""
+    _, offs, data = column.buffers()
+    offsets = np.frombuffer(offs, dtype=np.int64)[column.offset : column.offset + len(column) + 1]
+    return np.frombuffer(data, dtype=np.uint8) if data is not None and data.size else np.zeros(0, dtype=np.uint8), offsets
+
+
+@dataclass
+class Known:
+    """Pieces and their token ids, one piece after another."""
+
+    pieces: pa.Array
+    count: np.ndarray
+    ids: np.ndarray
+
+    def with_(self, other: Known) -> Known:
+        return Known(pa.concat_arrays([self.pieces, other.pieces]), np.concatenate([self.count, other.count]), np.concatenate([self.ids, other.ids]))
+
+    def take(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids one piece after another, ids per piece) of the pieces numbered ``at``."""
+        count = self.count[at]
+        return self.ids[spans(_begin(self.count)[at], count)], count
+
+
+NOTHING = Known(pa.array([], pa.large_binary()), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64))
+
+
 class Codec:
     """Encoder and decoder of one vocabulary and pattern."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.merges = Merges(ranks)
         self.find = regex.compile(pattern).findall
-        self.text_of = {i: str(i) for i in self.merges.token}
-        self.known: dict[str, int] = {}
-        self.ids: list[list[int]] = []
-        self.written: list[str] = []
-        self.read: list[bytes] = []
-
-    def learn(self, pieces: set[str]) -> None:
-        """Make sure that every piece has an entry; drop older ones beyond the bound."""
-        new = [p for p in pieces if p not in self.known]
-        if len(self.known) + len(new) > CACHE:
-            self.known, self.ids, self.written, self.read = {}, [], [], []
-            new = list(pieces)
-        sized: dict[int, list[tuple[str, bytes]]] = {}
-        for p in new:
-            b = p.encode()
-            whole = self.merges.ranks.get(b)
-            if whole is not None:
-                self._add(p, [whole])
-            elif len(b) > WIDE:
-                self._add(p, encode_alone(b, self.merges))
-            else:
-                sized.setdefault((len(b) - 1).bit_length(), []).append((p, b))
-        for group in sized.values():
-            for lo in range(0, len(group), 1 << 14):
-                part = group[lo : lo + (1 << 14)]
-                for (p, _), ids in zip(part, encode_side_by_side([b for _, b in part], self.merges), strict=True):
-                    self._add(p, ids)
+        token = self.merges.token
+        self.tokens = pa.array([token.get(i, b"") for i in range(self.merges.size)], pa.large_binary())
+        self.written = pa.array([b"%d " % i for i in range(self.merges.size)], pa.large_binary())
+        self.known = NOTHING
 
     def trim(self) -> None:
         """Forget the pieces; the worker may go on to other work."""
-        self.known, self.ids, self.written, self.read = {}, [], [], []
-
-    def _add(self, piece: str, ids: list[int]) -> None:
-        self.known[piece] = len(self.ids)
-        self.ids.append(ids)
-        self.written.append(" ".join([self.text_of[i] for i in ids]))
-        self.read.append(self.decode(ids))
-
-    def split(self, text: str) -> list[str]:
-        return self.find(text)
-
-    def encode(self, text: str) -> list[int]:
-        pieces = self.split(text)
-        self.learn(set(pieces))
-        return [i for p in pieces for i in self.ids[self.known[p]]]
-
-    def decode(self, ids: list[int]) -> bytes:
-        return b"".join(map(self.merges.token.__getitem__, ids))
-
-    def digest(self, pieces: list[str]) -> tuple[int, str, str]:
-        """(number of ids, sha256 of the ids written with spaces, sha256 of the decoded bytes) of known pieces."""
-        at = list(map(self.known.__getitem__, pieces))
-        ids = " ".join(map(self.written.__getitem__, at))
-        back = b"".join(map(self.read.__getitem__, at))
-        return ids.count(" ") + 1 if at else 0, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(back).hexdigest()
+        self.known = NOTHING
+
+    def learn(self, pieces: pa.Array) -> Known:
+        """The ids of distinct pieces."""
+        n = len(pieces)
+        count = np.ones(n, dtype=np.int64)
+        whole = pc.fill_null(pc.index_in(pieces, self.tokens), -1).to_numpy(zero_copy_only=False).astype(np.int64)
+        raw, offsets = _bytes(pieces)
+        length = np.diff(offsets)
+        open_ = np.flatnonzero(whole < 0)
+        parts, owner = [whole[whole >= 0]], [np.flatnonzero(whole >= 0)]
+        for p in open_[length[open_] > WIDE].tolist():
+            ids = np.array(encode_alone(raw[offsets[p] : offsets[p + 1]].tobytes(), self.merges), dtype=np.int64)
+            count[p] = len(ids)
+            parts.append(ids)
+            owner.append(np.array([p]))
+        low = 1
+        while low < WIDE:  # pieces of low + 1 to 2 * low bytes have trees of one height
+            group = open_[(length[open_] > low) & (length[open_] <= 2 * low)]
+            for lo in range(0, len(group), 1 << 14):
+                part = group[lo : lo + (1 << 14)]
+                ids, count[part] = encode_side_by_side(raw, offsets[part], length[part], self.merges)
+                parts.append(ids)
+                owner.append(part)
+            low *= 2
+        out = np.empty(int(count.sum()), dtype=np.int64)
+        order = np.concatenate(owner)
+        out[spans(_begin(count)[order], count[order])] = np.concatenate(parts)
+        return Known(pieces, count, out)
+
+    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(token ids one text after another, where each text's ids begin and one past the last)."""
+        found = list(map(self.find, texts))
+        per_text = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
+        every = pa.array(list(chain.from_iterable(found)), pa.large_string()).dictionary_encode()
+        del found
+        pieces = every.dictionary.view(pa.large_binary())
+        at = pc.index_in(pieces, self.known.pieces)
+        new = self.learn(pieces.filter(pc.is_null(at)))
+        if len(self.known.pieces) + len(new.pieces) > CACHE:
+            kept = np.unique(pc.drop_null(at).to_numpy())
+            ids, count = self.known.take(kept)
+            self.known = Known(self.known.pieces.take(pa.array(kept)), count, ids)
+        self.known = self.known.with_(new) if len(new.pieces) else self.known
+        at = pc.index_in(pieces, self.known.pieces).to_numpy()
+        ids, count = self.known.take(at[every.indices.to_numpy()])
+        ends = np.append(0, np.cumsum(count))
+        return ids, ends[np.append(0, np.cumsum(per_text))]
+
+    def decode(self, ids: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(bytes, where each row's bytes begin and one past the last) of rows of ids."""
+        raw, offsets = _bytes(self.tokens.take(pa.array(ids)))
+        return raw, offsets[begin]
+
+    def write(self, ids: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """As ``decode`` for the decimal ids, each with a space after it."""
+        raw, offsets = _bytes(self.written.take(pa.array(ids)))
+        return raw, offsets[begin]
+
+
+def _sha256(raw: np.ndarray, begin: np.ndarray, end: np.ndarray) -> list[str]:
+    view = memoryview(np.ascontiguousarray(raw))
+    return [hashlib.sha256(view[a:b]).hexdigest() for a, b in zip(begin.tolist(), end.tolist(), strict=True)]
 
 
 @lru_cache(maxsize=2)
@@ -237,13 +292,11 @@ def _ship(df: DataFrame, path: str) -> str:
     return path.rsplit("/", 1)[-1]
 
 
-def _over(codec: Codec, column: pa.Array) -> Iterator[list[str]]:
-    """Pieces of every text, all known; a few megabytes are held as Python strings at a time."""
+def _over(codec: Codec, column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """``Codec.encode`` of the texts, a few megabytes at a time."""
     _, offsets = buffers(column)
     for lo, hi in chunks(offsets, PASS_BYTES):
-        found = [codec.split(t or "") for t in column.slice(lo, hi - lo).to_pylist()]
-        codec.learn({p for pieces in found for p in pieces})
-        yield from found
+        yield codec.encode([t or "" for t in column.slice(lo, hi - lo).to_pylist()])
 
 
 def encode(df: DataFrame, path: str, pattern: str, text: str = "text", into: str = "ids") -> DataFrame:
@@ -257,8 +310,11 @@ def encode(df: DataFrame, path: str, pattern: str, text: str = "text", into: str
     def run(batches):
         codec = _codec(name, pattern)
         for batch in batches:
-            ids = [[i for p in pieces for i in codec.ids[codec.known[p]]] for pieces in _over(codec, batch.column(text))]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(ids, pa.list_(pa.int32()))], [*rest, into])
+            at = 0
+            for ids, begin in _over(codec, batch.column(text)):
+                part, at = batch.slice(at, len(begin) - 1), at + len(begin) - 1
+                lists = pa.ListArray.from_arrays(pa.array(begin, pa.int32()), pa.array(ids, pa.int32()))
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in rest), lists], [*rest, into])
         codec.trim()
 
     return df.mapInArrow(settled(run), T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.ArrayType(T.IntegerType()))]))
@@ -272,8 +328,11 @@ def decode(df: DataFrame, path: str, pattern: str, ids: str = "ids", into: str =
     def run(batches):
         codec = _codec(name, pattern)
         for batch in batches:
-            back = [codec.decode(x or []) for x in batch.column(ids).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), pa.array(back, pa.binary())], [*rest, into])
+            lists = batch.column(ids)
+            count = pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False)
+            raw, begin = codec.decode(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64), np.append(0, np.cumsum(count)))
+            back = pa.Array.from_buffers(pa.large_binary(), len(lists), [None, pa.py_buffer(np.ascontiguousarray(begin)), pa.py_buffer(raw)])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in rest), back.cast(pa.binary())], [*rest, into])
 
     return df.mapInArrow(settled(run), T.StructType([*(df.schema[c] for c in rest), T.StructField(into, T.BinaryType())]))
 
@@ -292,9 +351,17 @@ def encoding_digests(documents: DataFrame, path: str, pattern: str) -> DataFrame
     def run(batches):
         codec = _codec(name, pattern)
         for batch in batches:
-            rows = [codec.digest(pieces) for pieces in _over(codec, batch.column("text"))]
-            n, ids, back = zip(*rows, strict=True) if rows else ((), (), ())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            at = 0
+            for ids, begin in _over(codec, batch.column("text")):
+                part, at = batch.slice(at, len(begin) - 1), at + len(begin) - 1
+                count = np.diff(begin)
+                written, start = codec.write(ids, begin)
+                said = _sha256(written, start[:-1], start[1:] - (count > 0))  # no space after the last id
+                back, start = codec.decode(ids, begin)
+                yield pa.RecordBatch.from_arrays(
+                    [part.column("doc_id"), pa.array(count, pa.int64()), pa.array(said, pa.string()), pa.array(_sha256(back, start[:-1], start[1:]), pa.string())],
+                    ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
+                )
         codec.trim()
 
     return documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(settled(run), DIGEST)

@@ -155,7 +155,36 @@ def test_trees_agree():
     r = random.Random(3)
     pieces = ["".join(r.choice("abcdethein \u00e9") for _ in range(r.randint(2, 30))).encode()[:60] for _ in range(200)]
     pieces = [p for p in pieces if len(p) > 1]
-    assert byte_bpe.encode_side_by_side(pieces, m) == [byte_bpe.encode_alone(p, m) for p in pieces]
+    length = np.array([len(p) for p in pieces])
+    ids, count = byte_bpe.encode_side_by_side(np.frombuffer(b"".join(pieces), dtype=np.uint8), np.cumsum(length) - length, length, m)
+    assert [x.tolist() for x in np.split(ids, np.cumsum(count)[:-1])] == [byte_bpe.encode_alone(p, m) for p in pieces]
+
+
+def test_byte_bpe_forgets_and_learns_again(monkeypatch):
+    import tiktoken
+
+    ranks = byte_bpe.read_ranks(tokens.path("byte_bpe_50k.tiktoken"))
+    plain = tiktoken.Encoding("own", pat_str=tokens.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    monkeypatch.setattr(byte_bpe, "CACHE", 40)
+    codec, r = byte_bpe.Codec(ranks, tokens.PATTERN), random.Random(8)
+    for _ in range(30):
+        texts = ["", *(" ".join(r.choice(["aqua", "Zug", "xyzzy" * r.randint(1, 40), "9", "é"]) + str(r.randrange(50)) for _ in range(r.randint(0, 30))) for _ in range(5))]
+        ids, begin = codec.encode(texts)
+        assert [ids[a:b].tolist() for a, b in zip(begin[:-1], begin[1:], strict=True)] == [plain.encode_ordinary(t) for t in texts]
+
+
+def test_byte_bpe_on_every_document(spark, sf):
+    import tiktoken
+
+    ranks = byte_bpe.read_ranks(tokens.path("byte_bpe_50k.tiktoken"))
+    plain = tiktoken.Encoding("own", pat_str=tokens.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    docs = docs.unionByName(docs.where("doc_id < 5"))  # repeated rows
+    want = []
+    for r in docs.collect():
+        ids = plain.encode_ordinary(r.text or "")
+        want.append((r.doc_id, len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256((r.text or "").encode()).hexdigest()))
+    assert sorted(tuple(r) for r in byte_bpe.encoding_digests(docs, tokens.path("byte_bpe_50k.tiktoken"), tokens.PATTERN).collect()) == sorted(want)
 
 
 @pytest.mark.parametrize("name", ["piece_bpe_32k.model", "word_bpe_49k.json", "byte_bpe_50k.json"])
