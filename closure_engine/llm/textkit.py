@@ -1,9 +1,14 @@
 """Vectorised word splitting and hashing over Arrow string columns.
 
 Texts are handled as one byte buffer per chunk, never as Python word objects: a
-256-entry table lower-cases A-Z, another marks word bytes, and a rolling polynomial
-modulo 2**64 gives every word a 64-bit hash.  UTF-8 bytes from 0x80 up are word bytes
-under both word rules used here, so splitting bytes equals splitting code points.
+256-entry table lower-cases A-Z, another marks word bytes.  UTF-8 bytes from 0x80 up are word
+bytes under both word rules used here, so splitting bytes equals splitting code points.
+
+Every word gets a 64-bit hash: its bytes are taken eight at a time, each block is mixed into the
+state by a multiplication and a shift, and the length is part of the start.  Words of at
+most eight bytes and one length never collide.  The chain is not linear, so no
+family of long words cancels out as it does in a polynomial modulo a power of two; words beyond
+``LONG`` bytes are hashed by BLAKE2b.
 
 Chunks are cut by bytes, so memory does not depend on how many rows an Arrow batch
 holds; a text longer than a chunk gets a chunk of its own.
@@ -12,6 +17,7 @@ holds; a text longer than a chunk gets a chunk of its own.
 from __future__ import annotations
 
 import ctypes
+import hashlib
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -22,9 +28,12 @@ import pyarrow.compute as pc
 CHUNK_BYTES = 1 << 20
 
 _MUL = np.uint64(0x9E3779B97F4A7C15)
-_BASE = 0xD1342543DE82EF95
-_INV = np.uint64(pow(_BASE, -1, 1 << 64))
-_BASE = np.uint64(_BASE)
+_BLOCK = np.uint64(0xD1342543DE82EF95)
+_LENGTH = np.uint64(0xAF251AF3B0F025B5)
+#: words of more bytes are hashed one by one
+LONG = 256
+#: masks for the first 0 to 8 bytes of a block
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], dtype=np.uint64)
 
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
@@ -39,9 +48,6 @@ ALNUM = _table(lambda b: 48 <= b <= 57 or 97 <= b <= 122 or b >= 128)
 #: everything but the six ASCII white-space bytes
 NONSPACE = _table(lambda b: b != 32 and not 9 <= b <= 13)
 
-_SALT = np.random.Generator(np.random.PCG64(20240229)).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-
-
 def mix(x: np.ndarray) -> np.ndarray:
     """Bijective 64-bit finaliser."""
     x = x.astype(np.uint64, copy=True)
@@ -53,21 +59,44 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-class _Powers:
-    """Powers of the base and of its inverse, grown on demand."""
-
-    up = np.ones(1, dtype=np.uint64)
-    down = np.ones(1, dtype=np.uint64)
-
-    @classmethod
-    def get(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if len(cls.up) < n + 1:
-            size = max(n + 1, CHUNK_BYTES + 1)
-            for name, base in (("up", _BASE), ("down", _INV)):
-                a = np.full(size, base, dtype=np.uint64)
-                a[0] = 1
-                setattr(cls, name, np.cumprod(a, dtype=np.uint64))
-        return cls.up, cls.down
+class Blocks:
+    """Eight bytes at any place of a text, as one integer."""
+
+    def __init__(self, low: np.ndarray):
+        padded = np.zeros((len(low) >> 3) + 2 << 3, dtype=np.uint8)
+        padded[: len(low)] = low
+        self.words = padded.view(np.dtype("<u8"))
+
+    def at(self, place: np.ndarray, size: np.ndarray | int) -> np.ndarray:
+        """The ``size`` bytes (8 at most) from each place on."""
+        slot, shift = place >> 3, (place & 7).astype(np.uint64) << np.uint64(3)
+        block = (self.words[slot] >> shift) | (self.words[slot + 1] << np.uint64(1) << (np.uint64(63) - shift))
+        return block & _MASK[size]
+
+
+def hash_runs(low: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hash of each run of bytes."""
+    blocks, size = Blocks(low), ends - starts
+    state = size.astype(np.uint64) * _LENGTH
+    live, done = None, 0
+    while done < LONG:
+        at, left = (starts, size) if live is None else (starts[live] + done, size[live] - done)
+        x = blocks.at(at, np.minimum(left, 8))
+        x ^= state if live is None else state[live]
+        x *= _BLOCK
+        x ^= x >> np.uint64(32)
+        if live is None:
+            state = x
+        else:
+            state[live] = x
+        done += 8
+        live = np.flatnonzero(size > done) if live is None else live[left > 8]
+        if not len(live):
+            break
+    else:
+        for i in live.tolist():
+            state[i] = int.from_bytes(hashlib.blake2b(low[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return mix(state)
 
 
 @dataclass
@@ -124,11 +153,7 @@ def split_words(raw: np.ndarray, offsets: np.ndarray, word_bytes: np.ndarray) ->
     after &= ~edge[1:]
     starts = np.flatnonzero(inside & ~before)
     ends = np.flatnonzero(inside & ~after) + 1
-    up, down = _Powers.get(n)
-    run = np.empty(n + 1, dtype=np.uint64)
-    run[0] = 0
-    np.cumsum(_SALT[low] * up[:n], dtype=np.uint64, out=run[1:])
-    hashes = mix((run[ends] - run[starts]) * down[starts])
+    hashes = hash_runs(low, starts, ends)
     text_of = np.searchsorted(offsets, starts, side="right") - 1
     first = np.searchsorted(starts, offsets)
     return Words(hashes, starts, ends, text_of, first)

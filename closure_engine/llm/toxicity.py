@@ -31,7 +31,7 @@ from pyspark.sql import types as T
 from closure_engine.shipping import ship_package
 
 from .store import Scratch
-from .textkit import _SALT, ALNUM, LOWER, _Powers, as_long, buffers, chunks, mix, settled, split_words
+from .textkit import ALNUM, LOWER, Blocks, as_long, buffers, chunks, mix, settled, split_words
 
 PREFIXES = (4, 6, 8)
 FEATURES = 4096
@@ -43,16 +43,11 @@ def features(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     words = split_words(raw, offsets, ALNUM)
     if not len(words.hashes):
         return words.text_of, words.hashes
-    up, _ = _Powers.get(max(PREFIXES))
-    text, code = [words.text_of], [words.hashes]
+    blocks, text, code = Blocks(LOWER[raw]), [words.text_of], [words.hashes]
     for size in PREFIXES:
         longer = np.flatnonzero(words.ends - words.starts > size)
-        at = words.starts[longer]
-        head = np.full(len(at), size, dtype=np.uint64)
-        for k in range(size):
-            head += _SALT[LOWER[raw[at + k]]] * up[k]
         text.append(words.text_of[longer])
-        code.append(mix(head ^ np.uint64(0x5851F42D4C957F2D)))
+        code.append(mix(blocks.at(words.starts[longer], size) ^ mix(np.array([size], dtype=np.uint64))))
     return np.concatenate(text), np.concatenate(code)
 
 
