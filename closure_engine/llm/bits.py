@@ -20,13 +20,14 @@ def id_cell(ids: np.ndarray) -> np.ndarray:
     return ids ^ (ids >> 24)
 
 
-def table(rows: DataFrame, cell: str):
-    """Broadcast bit table with the bits of the SQL expression ``cell`` set; at most BITS / 64 words reach the driver."""
-    marked = rows.select(F.expr(f"({cell}) & {BITS - 1}").alias("cell"))
-    words = marked.groupBy(F.expr("shiftright(cell, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(cell & 63 AS int)))").alias("bits")).dropna().toArrow()
-    out = np.zeros(BITS >> 6, dtype=np.int64)
-    out[words.column("word").to_numpy()] = words.column("bits").to_numpy()
-    return rows.sparkSession.sparkContext.broadcast(out.view(np.uint64))
+def tables(rows: DataFrame, *cells: str) -> list:
+    """Broadcast bit tables with the bits of the SQL expressions ``cells`` set, in one pass; at most BITS / 64 words each reach the driver."""
+    places = ", ".join(f"struct({k} AS kind, ({cell}) & {BITS - 1} AS cell)" for k, cell in enumerate(cells))
+    marked = rows.select(F.inline(F.expr(f"array({places})"))).dropna()
+    words = marked.groupBy("kind", F.expr("shiftright(cell, 6)").alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(cell & 63 AS int)))").alias("bits")).toArrow()
+    out = np.zeros((len(cells), BITS >> 6), dtype=np.int64)
+    out[words.column("kind").to_numpy(), words.column("word").to_numpy()] = words.column("bits").to_numpy()
+    return [rows.sparkSession.sparkContext.broadcast(x.view(np.uint64)) for x in out]
 
 
 def hit(words: np.ndarray, cell: np.ndarray) -> np.ndarray:

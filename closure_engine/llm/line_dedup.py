@@ -147,27 +147,32 @@ def word_sets(words: Words, level: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return line[new], h[new]
 
 
-def _digests(line: np.ndarray, h: np.ndarray, lines: int) -> tuple[np.ndarray, np.ndarray]:
-    d1, d2 = np.zeros(lines, dtype=np.uint64), np.zeros(lines, dtype=np.uint64)
-    np.add.at(d1, line, mix(h ^ _D1))
-    np.bitwise_xor.at(d2, line, mix(h ^ _D2))
-    return d1, d2
+def _read_lines(raw: np.ndarray, offsets: np.ndarray, level: np.ndarray, wanted=None):
+    """(LINE rows of lines with words and the text of each; words of all lines; where each line's words begin).
 
-
-def _read_lines(raw: np.ndarray, offsets: np.ndarray, level: np.ndarray):
-    """(LINE rows of lines with words and the text of each; words of all lines; where each line's words begin)."""
+    ``wanted`` maps (texts, line numbers) to a mask; lines outside it are not split.
+    """
     bounds, first = _lines(raw, offsets)
+    if wanted is not None:
+        text = np.repeat(np.arange(len(first) - 1), np.diff(first))
+        some = np.flatnonzero(wanted(text, np.arange(len(text)) - first[text]))
+        size = np.diff(bounds)[some]
+        raw = raw[spans(bounds[some], size)]
+        bounds = np.append(0, np.cumsum(size))
+    else:
+        some = np.arange(len(bounds) - 1)
     line, h = word_sets(split_words(raw, bounds, ALNUM), level)  # a line feed is no word byte
-    total = len(bounds) - 1
-    n = np.bincount(line, minlength=total)
+    n = np.bincount(line, minlength=len(some))
     at = np.flatnonzero(n)
-    text = np.searchsorted(first, at, side="right") - 1
+    begin = (np.cumsum(n) - n)[at]
+    text = np.searchsorted(first, some[at], side="right") - 1
     rows = np.zeros(len(at), dtype=LINE)
-    d1, d2 = _digests(line, h, total)
-    parity = np.zeros(total, dtype=np.uint64)
-    np.bitwise_xor.at(parity, line, np.uint64(1) << (mix(h ^ _D2) & np.uint64(63)))
-    rows["line"], rows["n"], rows["d1"], rows["d2"], rows["bits"] = at - first[text], n[at], d1[at], d2[at], parity[at]
-    return rows, text, h, (np.cumsum(n) - n)[at]
+    rows["line"], rows["n"] = some[at] - first[text], n[at]
+    if len(at):
+        second = mix(h ^ _D2)
+        rows["d1"], rows["d2"] = np.add.reduceat(mix(h ^ _D1), begin), np.bitwise_xor.reduceat(second, begin)
+        rows["bits"] = np.bitwise_xor.reduceat(np.uint64(1) << (second & np.uint64(63)), begin)
+    return rows, text, h, begin
 
 
 def _tag(d1: np.ndarray) -> np.ndarray:
@@ -398,8 +403,12 @@ def _joiner(num: int, den: int, first: int):
     return run
 
 
+_SPREAD = 2654435761  # odd, so that line numbers fall far apart
+LINE_CELL = f"{bits.ID_CELL} ^ (line * {_SPREAD}L)"
+
+
 def _set_reader(level, of_line, of_text):
-    """Arrow function: the words of the lines that may be needed."""
+    """Arrow function: the words of the lines that may be needed; other lines are not split."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -408,18 +417,16 @@ def _set_reader(level, of_line, of_text):
             ids = batch.column("doc_id").to_numpy(zero_copy_only=False)
             raw, offsets = buffers(batch.column("text"))
             for lo, hi in chunks(offsets):
-                rows, text, h, begin = _read_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], level.value)
-                tag = _tag(rows["d1"])
-                at = np.flatnonzero(bits.hit(of_line.value, tag.astype(np.int64) ^ ids[lo:hi][text] ^ (rows["line"].astype(np.int64) << 8)))
-                n = rows["n"][at].astype(np.int64)
-                words = h[spans(begin[at], n)]
-                sketch = np.zeros(SKETCH_WORDS * len(at), dtype=np.uint64)
+                cells = bits.id_cell(ids[lo:hi])
+                rows, text, words, _ = _read_lines(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], level.value, lambda t, line: bits.hit(of_line.value, cells[t] ^ (line * _SPREAD)))  # noqa: B023
+                n = rows["n"].astype(np.int64)
+                sketch = np.zeros(SKETCH_WORDS * len(rows), dtype=np.uint64)
                 place = mix(words ^ _D1)
-                np.bitwise_xor.at(sketch, np.repeat(np.arange(len(at)), n) * SKETCH_WORDS + (place & np.uint64(SKETCH_WORDS - 1)).astype(np.int64), np.uint64(1) << (place >> np.uint64(58)))
-                sketch = sketch.view(np.int64).reshape(len(at), SKETCH_WORDS)
-                take = pa.array(text[at] + lo)
+                np.bitwise_xor.at(sketch, np.repeat(np.arange(len(rows)), n) * SKETCH_WORDS + (place & np.uint64(SKETCH_WORDS - 1)).astype(np.int64), np.uint64(1) << (place >> np.uint64(58)))
+                sketch = sketch.view(np.int64).reshape(len(rows), SKETCH_WORDS)
+                take = pa.array(text + lo)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id").take(take), batch.column("mark").take(take), pa.array(rows["line"][at]), pa.array(tag[at]), pa.array(n.astype(np.int32)), *(pa.array(np.ascontiguousarray(sketch[:, k])) for k in range(SKETCH_WORDS)), pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)), pa.int32()), pa.array(words.view(np.int64)))],
+                    [batch.column("doc_id").take(take), batch.column("mark").take(take), pa.array(rows["line"]), pa.array(_tag(rows["d1"])), pa.array(n.astype(np.int32)), *(pa.array(np.ascontiguousarray(sketch[:, k])) for k in range(SKETCH_WORDS)), pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)), pa.int32()), pa.array(words.view(np.int64)))],
                     ["doc_id", "mark", "line", "tag", "n", *BITS, "words"],
                 )
 
@@ -464,8 +471,7 @@ class LineDedup:
 
         Bit tables of a fixed size let most other texts and lines be left out before the exchange.
         """
-        of_line = bits.table(nodes, "cast(tag AS bigint) ^ doc_id ^ shiftleft(cast(line AS bigint), 8)")
-        of_text = bits.table(nodes, bits.ID_CELL)
+        of_line, of_text = bits.tables(nodes, LINE_CELL, bits.ID_CELL)
         sets = self.texts.mapInArrow(settled(_set_reader(self.level, of_line, of_text)), f"doc_id long, mark long, line int, tag int, n int, {', '.join(f'{c} long' for c in BITS)}, words array<long>")
         sets = self.scratch.keep(sets.join(nodes, NODE, "left_semi"), "sets")
         self.scratch.release()
@@ -544,7 +550,9 @@ def dedup_lines(documents: DataFrame, num: int = 80, den: int = 100) -> DataFram
     gone = LineDedup(documents, num, den).removed()
     text = F.col("text").cast("string")
     keyed = documents.withColumn("__id", F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63)))).withColumn("__mark", F.xxhash64(text))
-    joined = keyed.join(gone.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("lines").alias("__gone")), ["__id", "__mark"], "left")
+    # one small row per text that lost lines is hashed, so that whole texts need no sort
+    lost = gone.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("lines").alias("__gone")).hint("shuffle_hash")
+    joined = keyed.join(lost, ["__id", "__mark"], "left")
     parts = F.split(text, "\n", -1)
     left = F.array_join(F.filter(parts, lambda x, i: ~F.array_contains("__gone", i)), "\n")
     cleaned = F.when(F.col("__gone").isNull(), text).otherwise(left)

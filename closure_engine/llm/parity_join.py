@@ -201,7 +201,7 @@ class ParityJoin:
     def _verify(self, pairs: DataFrame) -> DataFrame:
         """The candidate pairs (a, b) whose sets reach the threshold."""
         needed = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "needed")
-        sets = self.documents.mapInArrow(settled(_sets(self.width, bits.table(needed, bits.ID_CELL))), "doc_id long, n long, sketch array<long>, shingles array<long>")
+        sets = self.documents.mapInArrow(settled(_sets(self.width, bits.tables(needed, bits.ID_CELL)[0])), "doc_id long, n long, sketch array<long>, shingles array<long>")
         sets = self.scratch.keep(sets.join(needed, "doc_id", "left_semi"), "sets")
         self.scratch.release()
         num, den = self.layout.num, self.layout.den
