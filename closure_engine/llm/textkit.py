@@ -159,7 +159,7 @@ def split_words(raw: np.ndarray, offsets: np.ndarray, word_bytes: np.ndarray) ->
     return Words(hashes, starts, ends, text_of, first)
 
 
-def shingles(words: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
+def shingles(words: Words, width: int, factor: np.uint64 = _MUL) -> tuple[np.ndarray, np.ndarray]:
     """(hash, first word) of every run of ``width`` words that stays inside its text."""
     h = words.hashes
     n = len(h) - width + 1
@@ -167,7 +167,7 @@ def shingles(words: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
         return np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64)
     acc = h[:n].copy()
     for k in range(1, width):
-        acc *= _MUL
+        acc *= factor
         acc += h[k : k + n]
     at = np.flatnonzero(words.text_of[:n] == words.text_of[width - 1 : width - 1 + n])
     return mix(acc[at]), at
@@ -199,15 +199,6 @@ def word_hashes(text: str, word_bytes: np.ndarray = ALNUM) -> np.ndarray:
     return split_words(raw, np.array([0, len(raw)]), word_bytes).hashes
 
 
-def shingle_hash(hashes: np.ndarray) -> int:
-    """Hash of one run of words given their hashes; equals that of ``shingles``."""
-    acc = np.array(hashes[:1], dtype=np.uint64)
-    for h in hashes[1:]:
-        acc *= _MUL
-        acc += np.uint64(h)
-    return int(mix(acc)[0])
-
-
 def as_long(x: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(x, dtype=np.uint64).view(np.int64)
 
@@ -218,3 +209,14 @@ def spans(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     out = np.arange(total, dtype=np.int64)
     return out + np.repeat(starts - (np.cumsum(lengths) - lengths), lengths)
 
+
+
+def own(columns: list[str], *names: str) -> list[str]:
+    """The names, with underscores put before those that ``columns`` has (letter case aside)."""
+    taken, out = {c.lower() for c in columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
