@@ -29,8 +29,9 @@ joined with all others there.  A group of near copies so costs about a linear nu
 pairs, and the result is exact.
 
 Defined results: null text stays null; rows with one id are one position per line number, so
-identical rows do not remove each other's lines; empty tables give empty results; all other
-columns are kept.
+identical rows do not remove each other's lines; null ids count as one id before all others;
+very long lines are lines like any other; empty tables give empty results; all other columns are
+kept, whatever their names (see ``dedup_lines`` for the names of the added ones).
 """
 
 from __future__ import annotations
@@ -39,6 +40,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -46,10 +48,11 @@ from closure_engine.shipping import ship_package
 
 from . import bits
 from .store import Scratch
-from .textkit import ALNUM, Words, buffers, chunks, mix, settled, spans, split_words
+from .textkit import ALNUM, Words, buffers, chunks, mix, own, settled, spans, split_words
 
 SKETCH_BITS = 20
 CELLS = 1 << 16  # counters in one row of the sketch
+FAN_IN = 256  # counter tables that one task adds up
 LEVELS = 6  # rarity levels per doubling of the count
 BUCKET = 1 << 21  # occurrences of a word beyond which its bucket is cut
 WORDS_PER_PART = 2_000_000
@@ -107,18 +110,32 @@ def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lo, hi in chunks(offsets):
             total += np.bincount(_cell(split_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], ALNUM).hashes), minlength=len(total))
     if some:
-        blocks = range(len(total) // CELLS)
-        yield pa.RecordBatch.from_arrays([pa.array(list(blocks), pa.int32()), pa.array([pa.compress(total[b * CELLS : (b + 1) * CELLS].tobytes(), codec="zstd", asbytes=True) for b in blocks], pa.binary())], ["block", "data"])
+        task = TaskContext.get().partitionId() if TaskContext.get() else 0
+        yield from _counters({(b, task): total[b * CELLS : (b + 1) * CELLS] for b in range(len(total) // CELLS)})
 
 
-def _add_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rarity level of every counter (0: none, 1: one), and the sum, by block."""
-    sums: dict[int, np.ndarray] = {}
+def _counters(sums: dict[tuple[int, int], np.ndarray]) -> Iterator[pa.RecordBatch]:
+    for (block, lot), n in sums.items():
+        yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([lot], pa.int32()), pa.array([pa.compress(n.tobytes(), codec="zstd", asbytes=True)], pa.binary())], ["block", "lot", "data"])
+
+
+def _sums(batches: Iterator[pa.RecordBatch]) -> dict[tuple[int, int], np.ndarray]:
+    out: dict[tuple[int, int], np.ndarray] = {}
     for batch in batches:
-        for block, data in zip(batch.column("block").to_pylist(), batch.column("data").to_pylist(), strict=True):
+        for block, lot, data in zip(*(batch.column(c).to_pylist() for c in ("block", "lot", "data")), strict=True):
             part = np.frombuffer(pa.decompress(data, CELLS * 8, codec="zstd", asbytes=True), dtype=np.int64)
-            sums[block] = sums[block] + part if block in sums else part
-    for block, n in sums.items():
+            out[block, lot] = out[block, lot] + part if (block, lot) in out else part
+    return out
+
+
+def _merge_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Counters added up by block and lot."""
+    yield from _counters(_sums(batches))
+
+
+def _rarity(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rarity level of every counter (0: none, 1: one), and the sum, by block."""
+    for (block, _), n in _sums(batches).items():
         level = np.where(n > 0, np.minimum(255, 1 + (LEVELS * np.log2(np.maximum(n, 1))).astype(np.int64)), 0).astype(np.uint8)
         yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([level.tobytes()], pa.binary()), pa.array([int(n.sum())])], ["block", "data", "n"])
 
@@ -451,9 +468,13 @@ class LineDedup:
 
     def _levels(self):
         """Rarity level of each counter, broadcast, and the number of words; the table has a fixed number of cells."""
-        per_task = self.texts.select("text").mapInArrow(settled(_counts), "block int, data binary")
+        kind, blocks = "block int, lot int, data binary", (1 << SKETCH_BITS) // CELLS
+        counts, lots = self.texts.select("text").mapInArrow(settled(_counts), kind), self.texts.rdd.getNumPartitions()
+        while lots > FAN_IN:  # no reducer reads more than about FAN_IN tables of one block
+            lots = -(-lots // FAN_IN)
+            counts = counts.withColumn("lot", F.expr(f"cast(lot div {FAN_IN} AS int)")).repartition(lots * blocks, "block", "lot").mapInArrow(settled(_merge_counts), kind)
         level, words = np.zeros(1 << SKETCH_BITS, dtype=np.uint8), 0
-        for r in per_task.repartition((1 << SKETCH_BITS) // CELLS, "block").mapInArrow(settled(_add_counts), "block int, data binary, n long").collect():
+        for r in counts.withColumn("lot", F.lit(0)).repartition(blocks, "block").mapInArrow(settled(_rarity), "block int, data binary, n long").collect():
             level[r.block * CELLS : (r.block + 1) * CELLS] = np.frombuffer(r.data, dtype=np.uint8)
             words += r.n
         return self.spark.sparkContext.broadcast(level), words
@@ -541,22 +562,29 @@ class LineDedup:
         return out
 
 
-def dedup_lines(documents: DataFrame, num: int = 80, den: int = 100) -> DataFrame:
-    """``documents`` with later matches removed from ``text``, and ``__n_lines``, ``__n_removed``, ``__emptied``.
+MARKS = ("__n_lines", "__n_removed", "__emptied")
+
+
+def dedup_lines(documents: DataFrame, num: int = 80, den: int = 100, marks: tuple[str, str, str] = MARKS) -> DataFrame:
+    """``documents`` with later matches removed from ``text``, and three columns named by ``marks``.
 
-    The last tells rows of which lines were removed and no word is left.
+    They hold the number of lines, the number removed, and whether lines were removed and no word
+    is left.  ``documents`` must not have columns of these names (``textkit.own`` finds free ones).
     """
     columns = documents.columns
+    if taken := {c.lower() for c in columns} & {m.lower() for m in marks}:
+        raise ValueError(f"documents have columns named {sorted(taken)}")
+    n_lines, n_removed, emptied = marks
+    id_, mark, lost = own([*columns, *marks], "id_", "mark", "lost")
     gone = LineDedup(documents, num, den).removed()
     text = F.col("text").cast("string")
-    keyed = documents.withColumn("__id", F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63)))).withColumn("__mark", F.xxhash64(text))
+    keyed = documents.withColumns({id_: F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))), mark: F.xxhash64(text)})
     # one small row per text that lost lines is hashed, so that whole texts need no sort
-    lost = gone.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark"), F.col("lines").alias("__gone")).hint("shuffle_hash")
-    joined = keyed.join(lost, ["__id", "__mark"], "left")
+    joined = keyed.join(gone.select(F.col("doc_id").alias(id_), F.col("mark").alias(mark), F.col("lines").alias(lost)).hint("shuffle_hash"), [id_, mark], "left")
     parts = F.split(text, "\n", -1)
-    left = F.array_join(F.filter(parts, lambda x, i: ~F.array_contains("__gone", i)), "\n")
-    cleaned = F.when(F.col("__gone").isNull(), text).otherwise(left)
-    flagged = joined.withColumn("__n_lines", F.when(text.isNull(), 0).otherwise(F.size(parts)).cast("long"))
-    flagged = flagged.withColumn("__n_removed", F.when(F.col("__gone").isNull(), 0).otherwise(F.size("__gone")).cast("long"))
+    left = F.array_join(F.filter(parts, lambda x, i: ~F.array_contains(F.col(lost), i)), "\n")
+    cleaned = F.when(F.col(lost).isNull(), text).otherwise(left)
+    flagged = joined.withColumn(n_lines, F.when(text.isNull(), 0).otherwise(F.size(parts)).cast("long"))
+    flagged = flagged.withColumn(n_removed, F.when(F.col(lost).isNull(), 0).otherwise(F.size(lost)).cast("long"))
     flagged = flagged.withColumn("text", cleaned)
-    return flagged.withColumn("__emptied", (F.col("__n_removed") > 0) & ~F.col("text").rlike("[0-9A-Za-z\\x{80}-\\x{10FFFF}]")).select(*columns, "__n_lines", "__n_removed", "__emptied")
+    return flagged.withColumn(emptied, (F.col(n_removed) > 0) & ~F.col("text").rlike("[0-9A-Za-z\\x{80}-\\x{10FFFF}]")).select(*columns, *marks)

@@ -10,6 +10,13 @@ predecessor kept:
    with the smallest id stays;
 4. decontaminate: documents that hold benchmark passages (5 % of their words) go;
 5. byte_bpe: every remaining text is encoded and decoded.
+
+The order is given.  Since the second stage empties or shortens copies, the third finds near copies
+only among what is left of them; each stage is tested on its own input.
+
+Defined results: rows with null, empty or wordless texts pass all stages; repeated rows are treated
+alike and stay repeated, but for a row whose copy has a smaller id; null ids are kept; an empty
+table gives an empty result; further columns of any name are kept up to the last stage.
 """
 
 from __future__ import annotations
@@ -20,6 +27,7 @@ from pyspark.sql import functions as F
 
 from closure_engine.llm import byte_bpe, decontaminate, line_dedup, parity_join, toxicity
 from closure_engine.llm.store import Scratch
+from closure_engine.llm.textkit import own
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -27,9 +35,11 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    cleaned = line_dedup.dedup_lines(docs).where(~F.coalesce("__emptied", F.lit(False)))
+    marks = own(docs.columns, *line_dedup.MARKS)
+    _, n_removed, emptied = marks
+    cleaned = line_dedup.dedup_lines(docs, marks=marks).where(~F.coalesce(emptied, F.lit(False)))
     if "n_chars" in docs.columns:
-        changed = F.col("__n_removed") > 0
+        changed = F.col(n_removed) > 0
         cleaned = cleaned.withColumn("n_chars", F.when(changed, F.length("text")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
     return cleaned.select(*docs.columns)
 
