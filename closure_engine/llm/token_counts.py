@@ -2,13 +2,17 @@
 
 Texts are encoded in Arrow functions.  A text longer than ``SPLIT`` characters is cut at
 safe boundaries, where no token can span the cut, so its count is the sum over the parts;
-parts then fill batches of about ``BATCH`` characters, so one very long text or thousands
+parts then fill batches of about ``BATCH`` bytes of UTF-8, so one very long text or thousands
 of short ones cost a batch the same.  Ids never leave the worker.
 
 Safe boundaries of a sentence-piece model are found from its own vocabulary: a cut before a
 space is safe when the character before it is no space and no piece holds a space
 mark behind another character.  The model puts a space mark before every text it gets, so a
-part drops the space it begins with.  A model that breaks these conditions gets whole texts.
+part drops the space it begins with.  A model that breaks these conditions gets whole texts, and so
+does a text without such a place: it is one part, and one batch, of its own size.
+
+Defined results: null text counts as empty and has no tokens; rows are independent, so repeated
+rows repeat their counts; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -46,13 +50,13 @@ def safe_parts(text: str, length: int = SPLIT) -> Iterator[str]:
 
 
 def byte_batches(texts: list[str], split: Callable[[str], Iterator[str]], limit: int = BATCH) -> Iterator[tuple[list[int], list[str]]]:
-    """(text numbers, parts) in batches of about ``limit`` characters."""
+    """(text numbers, parts) in batches of about ``limit`` bytes."""
     owner, parts, total = [], [], 0
     for i, text in enumerate(texts):
         for part in split(text):
             owner.append(i)
             parts.append(part)
-            total += len(part)
+            total += len(part) if part.isascii() else len(part.encode())
             if total >= limit:
                 yield owner, parts
                 owner, parts, total = [], [], 0
