@@ -42,7 +42,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
@@ -237,8 +237,9 @@ class ParityJoin:
         every, heads = self.classes()
         nodes = ["doc_id", "n_shingles", "s0", "s1", "s2", "s3"]
         emitted = every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").select("doc_id", F.explode("segments").alias("key"))
-        same = Window.partitionBy("key")
-        shared = keep(emitted.select("key", "doc_id", F.min("doc_id").over(same).alias("low"), F.max("doc_id").over(same).alias("high")).where("low < high"), "shared")
+        # ends by partial aggregation, then a join that adaptive execution can split at a hot key
+        ends = emitted.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
+        shared = keep(emitted.join(ends, "key"), "shared")
         stars = shared.select(F.col("low").alias("a"), F.col("doc_id").alias("b")).unionByName(shared.select(F.col("doc_id").alias("a"), F.col("high").alias("b"))).where("a < b").distinct()
         members = keep(every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").join(shared.select("doc_id").distinct(), "doc_id", "left_semi").select(*nodes).distinct(), "members")
         first = keep(self._bounded(stars, members), "stars")
@@ -247,8 +248,8 @@ class ParityJoin:
         self.scratch.release()
         found = components(linked, self.scratch)
         placed = shared.select("key", "doc_id").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        open_ = placed.withColumn("one", F.min("component").over(same)).withColumn("other", F.max("component").over(same)).where("one < other").select("key", "doc_id", "component")
-        open_ = keep(open_.join(members, "doc_id"), "open")
+        several = placed.groupBy("key").agg(F.min("component").alias("one"), F.max("component").alias("other")).where("one < other").select("key")
+        open_ = keep(placed.select("key", "doc_id", "component").join(several, "key").join(members, "doc_id"), "open")
         across = open_.alias("p").join(open_.alias("q"), (F.col("p.key") == F.col("q.key")) & (F.col("p.component") < F.col("q.component")) & self._pair_filter("p", "q"))
         pairs = across.select(F.least("p.doc_id", "q.doc_id").alias("a"), F.greatest("p.doc_id", "q.doc_id").alias("b")).distinct().join(first, ["a", "b"], "left_anti")
         pairs = keep(pairs, "across")
@@ -260,7 +261,7 @@ class ParityJoin:
             every.select("doc_id", "n_shingles", "d1", "d2")
             .join(heads, ["d1", "d2"], "left")
             .join(place, "head", "left")
-            .select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("head")).alias("head"), F.when(F.col("n_shingles") > 0, F.coalesce("component", "head")).alias("component"))
+            .select("doc_id", "n_shingles", *(F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), c).alias(n) for c, n in ((F.col("head"), "head"), (F.coalesce("component", "head"), "component"))))
             .select("doc_id", "n_shingles", F.coalesce("head", "doc_id").alias("head"), F.coalesce("component", "doc_id").alias("component_id"))
         )
         return rows, linked
