@@ -6,12 +6,12 @@ distinct, keyed by goal, and never collected; the driver sees counts.
 
 ``delta`` carries only unseen nodes forward and reports least depths; ``walks`` keeps the exact
 content of every depth and ends by emptiness, by containment in the past, or at the cap.
-A round may unroll several levels into one lazy plan and materialise the last.
+A round is one job; it may take several levels.  Row counts come with the write of a round.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans import stop
@@ -52,29 +52,65 @@ def seeds(spark: SparkSession, constants) -> DataFrame:
     return spark.createDataFrame([(int(x), int(x)) for x in rows], "qid bigint, node bigint").distinct()
 
 
+#: levels of one round double while a wave leads to at most this many walk ends a node
+STEADY = 1.25
+
+
+def hops(wave: DataFrame, edges: DataFrame, levels: int, backward: bool = False, carry: tuple[str, ...] = ("qid",)) -> DataFrame:
+    """(*carry, node, step): ends of the walks of 1 to ``levels`` edges from a wave, one row a walk.
+
+    One level is a plain join.  More are a chain of left joins in which a row keeps the nodes of its
+    walk, so a plan has one join a level; meant for relations with a fan-out near one, where
+    walks do not multiply.
+    """
+    near, far = ("dst", "src") if backward else ("src", "dst")
+    walk = wave.select(*carry, F.col("node").alias("n0"))
+    for k in range(1, levels + 1):
+        links = edges.select(F.col(near).alias(f"n{k - 1}"), F.col(far).alias(f"n{k}"))
+        walk = walk.join(links, f"n{k - 1}", "inner" if k == 1 else "left")
+    if levels == 1:
+        return walk.select(*carry, F.col("n1").alias("node"), F.lit(1).alias("step"))
+    ends = F.array(*(F.struct(F.col(f"n{k}").alias("node"), F.lit(k).alias("step")) for k in range(1, levels + 1)))
+    return walk.select(*carry, F.inline(F.filter(ends, lambda x: x["node"].isNotNull())))
+
+
+class Rounds:
+    """How many levels the next round takes, from what the last one showed."""
+
+    def __init__(self, unroll: int):
+        self.unroll, self.levels = unroll, 1
+
+    def observe(self, ends: DataFrame) -> tuple[DataFrame, Observation]:
+        """``ends`` with the number of walks that run to the last level counted on the way."""
+        seen = Observation()
+        return ends.observe(seen, F.count_if(F.col("step") == self.levels).alias("walks")), seen
+
+    def next(self, walks: int, wave: int) -> None:
+        self.levels = min(self.unroll, 2 * self.levels) if walks <= STEADY * wave else 1
+
+
 def least_depths(edges: DataFrame, start: DataFrame, max_depth: int, unroll: int = 4, backward: bool = False, scratch: Scratch | None = None) -> DataFrame:
     """(qid, node, depth): nodes reached from each start in at least one edge, with the least depth.
 
-    A shortest path runs through nodes of every smaller least depth, so the walks of the next
-    ``unroll`` levels from the last wave find all new nodes with their least depths.
+    A shortest walk runs through nodes of every smaller least depth, so the walks of the next
+    levels from the last wave find all new nodes with their least depths.  A round is one job: it takes
+    one level, pruned by what is known, while waves grow, and up to ``unroll`` levels while they do not.
     """
     scratch = scratch or Scratch(edges.sparkSession, "reach")
-    seen, wave, depth = Seen(scratch), start.select("qid", "node"), 0
+    seen, wave, depth, rounds, size = Seen(scratch), start.select("qid", "node"), 0, Rounds(unroll), None
     seen.add(start.select("qid", "node", F.lit(-1).alias("depth")).limit(0))
     while depth < max_depth:
-        levels = min(unroll, max_depth - depth)
-        walk, found = wave, None
-        for k in range(1, levels + 1):
-            walk = step(walk, edges, backward)
-            tagged = walk.withColumn("depth", F.lit(depth + k))
-            found = tagged if found is None else found.unionByName(tagged)
-        new = found.groupBy("qid", "node").agg(F.min("depth").alias("depth")).join(seen.all().select("qid", "node"), ["qid", "node"], "left_anti")
-        new = scratch.keep(new, "wave")
-        depth += levels
+        rounds.levels = min(rounds.levels, max_depth - depth)
+        found, walked = rounds.observe(hops(wave, edges, rounds.levels, backward))
+        new = found.groupBy("qid", "node").agg((F.min("step") + depth).cast("int").alias("depth")).join(seen.all().select("qid", "node"), ["qid", "node"], "left_anti")
+        depth += rounds.levels
+        new, count = scratch.keep_counted(new, "wave", total=F.count("*"), last=F.count_if(F.col("depth") == depth))
         seen.add(new)
         wave = new.where(F.col("depth") == depth).select("qid", "node")
-        if stop.on_empty(wave):
+        if not count["last"]:
             break
+        rounds.next(walked.get.get("walks", 0), size if size is not None else count["last"])
+        size = count["last"]
     return seen.all()
 
 
@@ -144,18 +180,69 @@ class Verification:
 
     Level m has four operations that depend on level m - 1 only: the odd answer (forward wave m
     with backward wave m - 1), the even answer (both waves m) and the growth of either wave.
-    They are siblings of one plan, written together.  A goal leaves when it is answered (delta) or
-    when either wave brings nothing new; with ``until_cap`` (walks) only when a wave is empty, so
-    that every satisfied depth up to the cap is reported even on cyclic data.
+
+    ``delta``: a round of one or more levels grows both waves by unseen nodes in one job; its answers
+    are the meetings of a forward node at depth i with a backward one at depth i or i - 1.  A goal
+    leaves when it is answered or when either wave brings nothing new.  ``unroll=1`` is the
+    barrier form, one level a job.
+
+    ``walks``: exact waves, a level at a time; the four operations are siblings of one plan, written
+    together.  A goal leaves when either wave is contained in its past; with ``until_cap`` only
+    when a wave is empty, so that every satisfied depth up to the cap is reported even on
+    cyclic data.
     """
 
-    def __init__(self, edges: DataFrame, bindings: DataFrame, max_depth: int = 1 << 20, mode: str = "delta", until_cap: bool = False):
+    def __init__(self, edges: DataFrame, bindings: DataFrame, max_depth: int = 1 << 20, mode: str = "delta", until_cap: bool = False, unroll: int = 8):
         if mode not in ("delta", "walks"):
             raise ValueError(f"no such mode: {mode}")
-        self.edges, self.bindings, self.max_depth, self.mode, self.until_cap = edges, bindings.select("qid", "a", "c").dropna(), max_depth, mode, until_cap
+        self.edges, self.max_depth, self.mode, self.until_cap, self.unroll = edges, max_depth, mode, until_cap, unroll
         self.scratch = Scratch(edges.sparkSession, "verify")
+        self.bindings = self.scratch.keep(bindings.select("qid", "a", "c").dropna(), "goals")
         self.levels: list[dict] = []
 
+    def run(self) -> DataFrame:
+        """(qid, depth): satisfied depths (least depth only in delta mode)."""
+        return self._rounds() if self.mode == "delta" else self._walks()
+
+    @staticmethod
+    def _met(rows: DataFrame, before: DataFrame, max_depth: int) -> DataFrame:
+        """(qid, depth): meetings of the new forward nodes with backward ones of the same or one level less."""
+        f = rows.where("side = 'f'").select("qid", "node", F.col("depth").alias("i"))
+        b = rows.where("side = 'b'").select("qid", "node", "depth").unionByName(before).select("qid", "node", F.col("depth").alias("j"))
+        return f.join(b, ["qid", "node"]).where("j = i or j = i - 1").select("qid", (F.col("i") + F.col("j")).alias("depth")).where(F.col("depth") <= max_depth)
+
+    def _rounds(self) -> DataFrame:
+        on = ["side", "qid", "node"]
+        side = lambda c, s: self.bindings.select(F.lit(s).alias("side"), "qid", F.col(c).alias("node"))
+        wave = side("a", "f").unionByName(side("c", "b"))
+        before = self.bindings.select("qid", F.col("c").alias("node"), F.lit(0).alias("depth"))
+        seen, answers, depth, rounds, size = Seen(self.scratch), [], 0, Rounds(self.unroll), None
+        seen.add(wave.withColumn("depth", F.lit(-1)).limit(0))
+        while 2 * depth < self.max_depth:
+            rounds.levels = min(rounds.levels, (self.max_depth + 1) // 2 - depth)
+            grown = [hops(wave.where(F.col("side") == s), self.edges, rounds.levels, back, ("side", "qid")) for s, back in (("f", False), ("b", True))]
+            found, walked = rounds.observe(grown[0].unionByName(grown[1]))
+            new = found.groupBy(*on).agg((F.min("step") + depth).cast("int").alias("depth")).join(seen.all().select(*on), on, "left_anti")
+            depth += rounds.levels
+            last = F.col("depth") == depth
+            new, count = self.scratch.keep_counted(new, "round", f=F.count_if(last & (F.col("side") == "f")), b=F.count_if(last & (F.col("side") == "b")))
+            self.levels.append({"level": depth, "next_forward": count["f"], "next_backward": count["b"]})
+            met = self._met(new, before, self.max_depth)
+            answers.append(met)
+            if not count["f"] or not count["b"]:
+                break
+            seen.add(new)
+            at_last = new.where(last)
+            alive = at_last.groupBy("qid").agg(F.count_if(F.col("side") == "f").alias("f"), F.count_if(F.col("side") == "b").alias("b")).where("f > 0 and b > 0").select("qid").join(met.select("qid").distinct(), "qid", "left_anti")
+            wave = at_last.join(alive, "qid", "left_semi").select(*on)
+            before = at_last.where("side = 'b'").select("qid", "node", "depth")
+            rounds.next(walked.get.get("walks", 0), size if size is not None else count["f"] + count["b"])
+            size = count["f"] + count["b"]
+        out = answers[0]
+        for a in answers[1:]:
+            out = out.unionByName(a)
+        return out.groupBy("qid").agg(F.min("depth").alias("depth"))
+
     def _alive(self, side: str) -> list[str]:
         """Kinds of rows of a side that keep a goal going."""
         return [side, f"{side}-old"] if self.until_cap else [side]
@@ -169,13 +256,11 @@ class Verification:
             out = out.unionByName(even)
         out = out.distinct()
         for wave, seen, back, slot in ((fwd, seen_f, False, "forward"), (bwd, seen_b, True, "backward")):
-            grown = step(wave, self.edges, back)
-            fresh = grown.join(seen.select(*on).withColumn("__old", F.lit(True)), on, "left") if self.mode == "walks" else grown.join(seen.select(*on), on, "left_anti").withColumn("__old", F.lit(None).cast("boolean"))
+            fresh = step(wave, self.edges, back).join(seen.select(*on).withColumn("__old", F.lit(True)), on, "left")
             out = out.unionByName(fresh.select("qid", "node", F.when(F.col("__old"), f"{slot}-old").otherwise(slot).alias("slot")))
         return out
 
-    def run(self) -> DataFrame:
-        """(qid, depth): satisfied depths (least depth only in delta mode)."""
+    def _walks(self) -> DataFrame:
         keep, on = self.scratch.keep, ["qid", "node"]
         start_f = self.bindings.select("qid", F.col("a").alias("node"))
         start_b = self.bindings.select("qid", F.col("c").alias("node"))
@@ -185,14 +270,12 @@ class Verification:
         seen_f.add(fwd)
         seen_b.add(bwd)
         answers, m = [], 1
+        sides = {side: F.count_if(F.col("slot").startswith(side)) for side in ("forward", "backward")}
         while 2 * m - 1 <= self.max_depth:
-            level = keep(self._level(fwd, bwd, before, seen_f.all(), seen_b.all(), m), f"level{m + 1}")
+            level, sizes = self.scratch.keep_counted(self._level(fwd, bwd, before, seen_f.all(), seen_b.all(), m), f"level{m + 1}", **sides)
             answers.append(level.where("slot in ('odd', 'even')").select("qid", F.when(F.col("slot") == "odd", 2 * m - 1).otherwise(2 * m).alias("depth")))
-            per_goal = level.groupBy("qid").agg(F.max(F.col("slot").isin("odd", "even")).alias("answered"), F.max(F.col("slot").isin(*self._alive("forward"))).alias("f"), F.max(F.col("slot").isin(*self._alive("backward"))).alias("b"))
-            alive = per_goal.where("f and b" + (" and not answered" if self.mode == "delta" else "")).select("qid")
-            alive = keep(alive, "alive")
-            sizes = {r.slot: r["n"] for r in level.groupBy("slot").agg(F.count("*").alias("n")).collect()}
-            self.levels.append({"level": m, "next_forward": sizes.get("forward", 0) + sizes.get("forward-old", 0), "next_backward": sizes.get("backward", 0) + sizes.get("backward-old", 0)})
+            alive = level.groupBy("qid").agg(F.max(F.col("slot").isin(*self._alive("forward"))).alias("f"), F.max(F.col("slot").isin(*self._alive("backward"))).alias("b")).where("f and b").select("qid")
+            self.levels.append({"level": m, "next_forward": sizes["forward"], "next_backward": sizes["backward"]})
             if stop.on_empty(alive):
                 break
             live = level.join(alive, "qid", "left_semi")
@@ -204,12 +287,12 @@ class Verification:
         out = answers[0]
         for a in answers[1:]:
             out = out.unionByName(a)
-        return out.groupBy("qid").agg(F.min("depth").alias("depth")) if self.mode == "delta" else out.distinct()
+        return out.distinct()
 
 
-def verify_many(edges: DataFrame, bindings: DataFrame, max_depth: int = 1 << 20, mode: str = "delta", until_cap: bool = False) -> DataFrame:
+def verify_many(edges: DataFrame, bindings: DataFrame, max_depth: int = 1 << 20, mode: str = "delta", until_cap: bool = False, unroll: int = 8) -> DataFrame:
     """(qid, depth) of goals ``bindings(qid, a, c)``."""
-    return Verification(edges, bindings, max_depth, mode, until_cap).run()
+    return Verification(edges, bindings, max_depth, mode, until_cap, unroll).run()
 
 
 def verify(edges: DataFrame, a, c, max_depth: int = 1 << 20, mode: str = "delta") -> DataFrame:
@@ -218,28 +301,28 @@ def verify(edges: DataFrame, a, c, max_depth: int = 1 << 20, mode: str = "delta"
 
 
 def level_sizes(edges: DataFrame, a, c, max_depth: int = 1 << 20) -> DataFrame:
-    """(level, fwd_rows, bwd_rows) of the exact waves until either is contained in its past."""
+    """(level, fwd_rows, bwd_rows) of the exact waves, up to the level in which one of them is contained in its past or empty."""
     spark = edges.sparkSession
-    start_f, start_b = seeds(spark, a), seeds(spark, c)
     levels = (max_depth + 1) // 2
-    f = exact_waves(edges, start_f, levels, 1).groupBy("depth").agg(F.count("*").alias("fwd_rows"))
-    b = exact_waves(edges, start_b, levels, 1, True).groupBy("depth").agg(F.count("*").alias("bwd_rows"))
+    f = exact_waves(edges, seeds(spark, a), levels, 1, until_subset=True).groupBy("depth").agg(F.count("*").alias("fwd_rows"))
+    b = exact_waves(edges, seeds(spark, c), levels, 1, True, until_subset=True).groupBy("depth").agg(F.count("*").alias("bwd_rows"))
     return f.join(b, "depth").select(F.col("depth").alias("level"), "fwd_rows", "bwd_rows")
 
 
 def walk_counts(edges: DataFrame, max_depth: int, start: DataFrame | None = None) -> DataFrame:
-    """(src, dst, depth, walks): number of walks of each length (result ``count``)."""
+    """(src, dst, depth, walks): number of walks of each length (result ``count``); an error beyond a bigint."""
     scratch = Scratch(edges.sparkSession, "counts")
     links = edges.select(F.col("src").alias("__mid"), F.col("dst").alias("__to"))
-    wide = "decimal(38,0)"
+    one = F.lit(1).cast("bigint").alias("walks")
     if start is None:
-        wave = edges.select("src", "dst", F.lit(1).cast(wide).alias("walks"))
+        wave = edges.select("src", "dst", one)
     else:
-        wave = edges.join(start.select(F.col(start.columns[0]).alias("src")), "src", "left_semi").select("src", "dst", F.lit(1).cast(wide).alias("walks"))
+        wave = edges.join(start.select(F.col(start.columns[0]).alias("src")), "src", "left_semi").select("src", "dst", one)
+    total = F.coalesce(F.try_sum("walks"), F.raise_error(F.lit("more walks than a bigint holds")).cast("bigint"))
     out = None
     for depth in range(1, max_depth + 1):
         if depth > 1:
-            wave = wave.join(links, wave["dst"] == links["__mid"]).groupBy("src", F.col("__to").alias("dst")).agg(F.sum("walks").cast(wide).alias("walks"))
+            wave = wave.join(links, wave["dst"] == links["__mid"]).groupBy("src", F.col("__to").alias("dst")).agg(total.alias("walks"))
         wave = scratch.keep(wave, "counts")
         tagged = wave.withColumn("depth", F.lit(depth))
         out = tagged if out is None else out.unionByName(tagged)

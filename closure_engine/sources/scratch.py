@@ -12,7 +12,7 @@ import gc
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 
 _LOCAL: list[str] = []
 
@@ -45,6 +45,14 @@ class Scratch:
         self._held = [*getattr(self, "_held", []), out]
         return out
 
+    def keep_counted(self, df: DataFrame, name: str, **counts) -> tuple[DataFrame, dict[str, int]]:
+        """``keep``, and the named aggregates of ``df``, observed while it is written."""
+        seen = Observation()
+        out = self.keep(df.observe(seen, *(c.alias(k) for k, c in counts.items())), name)
+        found = seen.get
+        # an empty input can let the optimiser drop the observed node
+        return out, {k: found.get(k) or 0 for k in counts}
+
     def release(self) -> None:
         """Let Spark delete the shuffle files of finished plans now.
 

@@ -3,10 +3,11 @@
 ``fused``: one query chains the stream-stream joins of one depth; its levels pipeline inside
 every micro-batch, and state is not shared with other depths.
 
-``linked``: every shared wave is a query of its own; the files it commits are the stream that
-its consumers read, so a level starts when the first block of the one before is there and
-each wave is computed once.  Runs are bounded: the coordinator triggers all queries again
-until a pass brings no new rows, a deadline passes, or the depth cap is reached.
+``Pipeline`` (linked): every shared wave is a query of its own; the files it commits are the stream
+that its consumers read.  All queries run at once with continuous triggers, so a level starts when the
+first block of the one before is committed, and each wave is computed once.  The run ends when
+all queries are idle and every consumer has read as many rows as its producer has written; a
+deadline that passes before is an error.
 
 State sits in the state store, partitioned by the join key.  Without watermarks it is kept for
 the whole run; the rule that spares the larger side's tail has no streaming counterpart.
@@ -14,8 +15,10 @@ the whole run; the rule that spares the larger side's tail has no streaming coun
 
 from __future__ import annotations
 
+import json
 import time
 from collections.abc import Iterator
+from datetime import UTC, datetime
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -37,9 +40,10 @@ def _run(stream: DataFrame, path: str):
     return stream.writeStream.format("parquet").option("checkpointLocation", f"{path}-state").option("path", path).outputMode("append").trigger(availableNow=True).start()
 
 
-def _touch(spark: SparkSession, path: str, schema: str) -> None:
-    """An empty table, so that a stream can be opened before its producer has committed."""
-    spark.createDataFrame([], schema).coalesce(1).write.mode("append").parquet(path)
+def _make_folder(spark: SparkSession, path: str) -> None:
+    """An empty folder: a stream can be opened on it before its producer has committed, and then sees committed files only."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).mkdirs(where)
 
 
 def blocked(edges: DataFrame, rows: int, scratch: Scratch) -> str:
@@ -68,15 +72,22 @@ def fused(edges: DataFrame, bindings: DataFrame, depth: int, rows: int = 1000, p
     return spark.read.schema(WAVE).parquet(f"{scratch.root}/out").select("qid").distinct()
 
 
+OUT = "rows_out"
+
+
 class Pipeline:
-    """Linked queries for goals (qid, a, c) up to a depth cap."""
+    """Linked queries for goals (qid, a, c) up to a depth cap.
+
+    ``progress`` holds, for every micro-batch with rows, the query's name, the batch number, rows in
+    and out, and its begin and end in seconds from the start of the run.
+    """
 
     def __init__(self, edges: DataFrame, bindings: DataFrame, max_depth: int, rows: int = 1000, per_batch: int = 4):
         self.spark = edges.sparkSession
         self.scratch = Scratch(self.spark, "linked")
         self.max_depth, self.per_batch = max_depth, per_batch
         self.blocks = blocked(edges, rows, self.scratch)
-        self.keys = self.scratch.keep(bindings.select("qid", "a", "c"), "bindings")
+        self.keys = self.scratch.keep(bindings.select("qid", "a", "c").dropna().distinct(), "bindings")
         self.progress: list[dict] = []
 
     def _path(self, name: str) -> str:
@@ -85,56 +96,91 @@ class Pipeline:
     def _wave(self, name: str) -> DataFrame:
         return _files(self.spark, self._path(name), WAVE, self.per_batch)
 
-    def _streams(self) -> Iterator[tuple[str, DataFrame]]:
-        """(name, stream) of every shared wave and answer, in level order."""
+    def _names(self) -> list[str]:
+        forward, backward = (self.max_depth + 1) // 2, self.max_depth // 2
+        return [*(f"f{k}" for k in range(1, forward + 1)), *(f"b{k}" for k in range(1, max(1, backward) + 1)), *(f"hit{i}" for i in range(1, self.max_depth + 1))]
+
+    def _streams(self) -> Iterator[tuple[str, list[str], DataFrame]]:
+        """(name, waves that it reads, stream) of every shared wave and answer, in level order."""
         edges = lambda: block_stream(self.spark, self.blocks, self.per_batch)
         forward, backward = (self.max_depth + 1) // 2, self.max_depth // 2
-        yield "f1", edges().join(self.keys, F.col("src") == F.col("a")).select("qid", F.col("dst").alias("node"))
-        yield "b1", edges().join(self.keys, F.col("dst") == F.col("c")).select("qid", F.col("src").alias("node"))
-        yield "hit1", edges().join(self.keys, (F.col("src") == F.col("a")) & (F.col("dst") == F.col("c"))).select("qid", F.col("dst").alias("node"))
-        for k in range(2, forward + 1):
-            yield f"f{k}", self._wave(f"f{k - 1}").join(edges(), F.col("node") == F.col("src")).select("qid", F.col("dst").alias("node"))
-        for k in range(2, backward + 1):
-            yield f"b{k}", self._wave(f"b{k - 1}").join(edges(), F.col("node") == F.col("dst")).select("qid", F.col("src").alias("node"))
+        yield "f1", [], edges().join(self.keys, F.col("src") == F.col("a")).select("qid", F.col("dst").alias("node"))
+        yield "b1", [], edges().join(self.keys, F.col("dst") == F.col("c")).select("qid", F.col("src").alias("node"))
+        yield "hit1", [], edges().join(self.keys, (F.col("src") == F.col("a")) & (F.col("dst") == F.col("c"))).select("qid", F.col("dst").alias("node"))
+        for k in range(2, max(forward, backward) + 1):
+            for side, last, near, far in (("f", forward, "src", "dst"), ("b", backward, "dst", "src")):
+                if k <= last:
+                    grown = self._wave(f"{side}{k - 1}").join(edges(), F.col("node") == F.col(near)).select("qid", F.col(far).alias("node"))
+                    yield f"{side}{k}", [f"{side}{k - 1}"], grown.dropDuplicates(["qid", "node"])
         for i in range(2, self.max_depth + 1):
-            left = self._wave(f"f{(i + 1) // 2}")
-            right = self._wave(f"b{i // 2}").select(F.col("qid").alias("__q"), F.col("node").alias("__n"))
-            yield f"hit{i}", left.join(right, (F.col("qid") == F.col("__q")) & (F.col("node") == F.col("__n"))).select("qid", "node")
+            one, two = f"f{(i + 1) // 2}", f"b{i // 2}"
+            right = self._wave(two).select(F.col("qid").alias("__q"), F.col("node").alias("__n"))
+            yield f"hit{i}", [one, two], self._wave(one).join(right, (F.col("qid") == F.col("__q")) & (F.col("node") == F.col("__n"))).select("qid", "node")
 
     def run(self, deadline: float = 300) -> DataFrame:
         """(qid, depth) of all satisfied depths up to the cap."""
-        until = time.monotonic() + deadline
-        names = [n for n, _ in self._streams_prepared()]
-        before = -1
-        while time.monotonic() < until:
-            running = []
-            try:
-                for name, stream in self._streams():
-                    running.append((name, _run(stream, self._path(name))))
-                for name, query in running:
-                    if not query.awaitTermination(max(1, until - time.monotonic())):
-                        raise TimeoutError(f"{name} did not finish in time")
-                    last = [p for p in query.recentProgress if p["numInputRows"]]
-                    self.progress += [{"name": name, "batch": p["batchId"], "rows": p["numInputRows"], "ms": p["batchDuration"]} for p in last]
-            finally:
-                for _, query in running:
-                    query.stop()
-            size = sum(self.spark.read.schema(WAVE).parquet(self._path(n)).count() for n in names)
-            if size == before:
-                break
-            before = size
+        began, zero = time.monotonic(), datetime.now(UTC)
+        for name in self._names():
+            _make_folder(self.spark, self._path(name))
+        running, reads, batches, still = {}, {}, {}, 0
+        self.progress = []
+        try:
+            for name, waves, stream in self._streams():
+                counted = stream.observe(OUT, F.count("*").alias("n"))
+                path = self._path(name)
+                running[name] = counted.writeStream.format("parquet").option("checkpointLocation", f"{path}-state").option("path", path).outputMode("append").start()
+                reads[name] = waves
+            base = self.spark.read.parquet(self.blocks).count()
+            while True:
+                if time.monotonic() - began > deadline:
+                    raise TimeoutError(f"the pipeline did not come to rest within {deadline} seconds")
+                time.sleep(0.1)
+                known = sum(map(len, batches.values()))
+                for name, query in running.items():
+                    if error := query.exception():
+                        raise error
+                    for p in query.recentProgress:
+                        batches.setdefault(name, {})[p["batchId"]] = json.loads(p.json)
+                quiet = known == sum(map(len, batches.values())) and not any(q.status["isTriggerActive"] and q.status["isDataAvailable"] for q in running.values())
+                still = still + 1 if quiet else 0
+                if still >= 3 and self._at_rest(reads, batches, base):
+                    break
+        finally:
+            for query in running.values():
+                query.stop()
+        for name, found in batches.items():
+            for number, p in found.items():
+                if p["numInputRows"]:
+                    start = (datetime.fromisoformat(p["timestamp"]) - zero).total_seconds()
+                    self.progress.append({"name": name, "batch": number, "rows": p["numInputRows"], "out": self._out(p), "begin": start, "end": start + p["batchDuration"] / 1000})
         out = None
         for i in range(1, self.max_depth + 1):
             rows = self.spark.read.schema(WAVE).parquet(self._path(f"hit{i}")).select("qid", F.lit(i).alias("depth"))
             out = rows if out is None else out.unionByName(rows)
         return out.distinct()
 
-    def _streams_prepared(self):
-        forward, backward = (self.max_depth + 1) // 2, self.max_depth // 2
-        names = [*(f"f{k}" for k in range(1, forward + 1)), *(f"b{k}" for k in range(1, max(1, backward) + 1)), *(f"hit{i}" for i in range(1, self.max_depth + 1))]
-        for n in names:
-            _touch(self.spark, self._path(n), WAVE)
-        return [(n, None) for n in names]
+    @staticmethod
+    def _out(p: dict) -> int:
+        return p.get("observedMetrics", {}).get(OUT, {}).get("n", 0)
+
+    def _at_rest(self, reads: dict[str, list[str]], batches: dict[str, dict], base: int) -> bool:
+        """Whether every query has read all blocks and all that the waves it reads have written."""
+        written = {name: sum(map(self._out, found.values())) for name, found in batches.items()}
+        for name, waves in reads.items():
+            edges = 0 if name.startswith("hit") and name != "hit1" else base
+            if sum(p["numInputRows"] for p in batches.get(name, {}).values()) < edges + sum(written.get(w, 0) for w in waves):
+                return False
+        return True
+
+    def timings(self) -> list[tuple[int, float | None, float]]:
+        """(depth, response, execution): seconds to the first answers of each depth, and to the end of the work for all depths up to it."""
+        rows, end = [], 0.0
+        for i in range(1, self.max_depth + 1):
+            own = [p for p in self.progress if p["name"] == f"hit{i}"]
+            needed = {f"hit{i}", *(f"f{k}" for k in range(1, (i + 1) // 2 + 1)), *(f"b{k}" for k in range(1, i // 2 + 1))}
+            end = max([end, *(p["end"] for p in self.progress if p["name"] in needed)])
+            rows.append((i, min((p["end"] for p in own if p["out"]), default=None), end))
+        return rows
 
 
 def compose_stream(left: DataFrame, right: DataFrame, scratch: Scratch, rows: int = 1000, per_batch: int = 4, timeout: float = 300) -> DataFrame:
