@@ -29,10 +29,13 @@ def _c(name: str) -> Column:
     return F.col(name).cast("double")
 
 
-def barrier_join() -> dict[str, Column]:
-    """Operator at a time: build, probe, emit, total; response and execution coincide."""
+def barrier_join(scan_full: bool = False) -> dict[str, Column]:
+    """Operator at a time: build, probe, emit, total; response and execution coincide.
+
+    ``scan_full`` charges the selection of the smaller input with reading all blocks of the base.
+    """
     b, k1, k2 = _c("b"), _c("k1"), _c("k2")
-    build = k2 * (_c("t_blk") + b * (HASH + STORE))
+    build = (k1 if scan_full else k2) * _c("t_blk") + k2 * b * (HASH + STORE)
     probe = k1 * (_c("t_blk") + b * (HASH + OVERHEAD * COMPARE))
     emit = 2 * STORE * _c("j") * k1 * k2 * b * b
     return {"build": build, "probe": probe, "emit": emit, "total": build + probe + emit}
@@ -81,35 +84,86 @@ def average_rate_gap(points: DataFrame, x: str = "x") -> DataFrame:
     return points.groupBy("n", "b", "jn").agg(F.max(F.abs(blocks_out(F.col(x)) - chord)).alias("max_gap"))
 
 
-def literal_response_execution(n: int, b: int, jn: float, depth: int, s: float = SELECTED, first_block_credit: bool = True) -> tuple[float, float]:
-    """Response and execution time of an answer by the closed forms taken literally.
+# Times of the operations of a goal, as closed forms.  Operation ``m`` on the critical path joins
+# the m-th wave (w_m blocks) with the base (k1 blocks); its output is wave m + 1.
+
+
+def wave_blocks(m: Column) -> Column:
+    """Blocks of the m-th wave."""
+    return _c("k2") * F.pow(_c("jn"), (m - 1).cast("double"))
+
+
+def _needed(y: Column, small: Column, large: Column) -> Column:
+    """Input blocks of each side that are consumed when ``y`` output blocks are full, at most ``large``."""
+    unit = _c("j") * _c("b")
+    root = F.sqrt(y / unit)
+    return F.least(F.ceil(F.when(root <= small + 1e-9, root).otherwise(y / (unit * small)) - 1e-6).cast("double"), large)
+
+
+def _consume(x: Column, small: Column) -> Column:
+    """Processing time of the first ``x`` blocks of an operation whose smaller input has ``small`` blocks."""
+    b = _c("b")
+    head, tail = F.least(x, small), F.greatest(x - small, F.lit(0.0))
+    out = 2 * STORE * _c("j") * b * b
+    both = head * 2 * (_c("t_blk") + b * (HASH + STORE)) + (2 * head - 1) * OVERHEAD * b * COMPARE + out * head * head
+    return F.when(x >= 1, both + tail * (_c("t_blk") + b * HASH + OVERHEAD * b * COMPARE + out * small)).otherwise(0.0)
+
+
+def _fold(first: Column, last: Column, start: Column, step) -> Column:
+    """``step(state, k)`` for k = first, ..., last; ``start`` where the range is empty.  A fold keeps the expression small."""
+    return F.aggregate(F.when(first <= last, F.sequence(first, last)).otherwise(F.array().cast("array<int>")), start.cast("double"), step)
+
+
+def production_time(m: Column, y: Column) -> Column:
+    """Time until operation ``m`` has produced ``y`` blocks: what its producers, level by level, must deliver for them."""
+    k1 = _c("k1")
+
+    def down(need: Column, back: Column) -> Column:
+        k = (m + 2 - back).cast("int")  # m, m - 1, ..., 2
+        return F.least(_needed(need, F.least(wave_blocks(k), k1), k1), wave_blocks(k))
+
+    at_first = _fold(F.lit(2), m, y, down)
+    return _consume(_needed(at_first, _c("k2"), k1), _c("k2"))
+
+
+def _first_output(m: Column) -> Column:
+    """Blocks that operation ``m`` needs of each side for its first output block."""
+    return _needed(F.lit(1.0), F.least(wave_blocks(m), _c("k1")), _c("k1"))
+
+
+def grower_response(m: Column) -> Column:
+    """Response time of operation ``m`` on the critical path: that of its producer, and the time in which
+    the producer delivers what the first output block needs, less its first block, which is there already."""
+
+    def add(time: Column, k: Column) -> Column:
+        return time + production_time(k - 1, F.least(_first_output(k), wave_blocks(k))) - production_time(k - 1, F.lit(1.0))
+
+    return F.when(m < 1, 0.0).otherwise(_fold(F.lit(2), m, _consume(_first_output(F.lit(1)), _c("k2")), add))
+
+
+def _answer_inputs(depth: Column) -> tuple[Column, Column, Column]:
+    """(index of the later wave, blocks of the larger and of the smaller of the two waves)."""
+    m, o = F.floor((depth + 1) / 2).cast("int"), F.floor(depth / 2).cast("int")
+    return m, F.greatest(wave_blocks(m), wave_blocks(o)), F.least(wave_blocks(m), wave_blocks(o))
+
+
+def answer_response(depth: Column) -> Column:
+    """Response time of the answers at a depth of 2 or more; both waves of depth 2 are selections."""
+    m, large, small = _answer_inputs(depth)
+    first = _needed(F.lit(1.0), small, large)
+    later = grower_response(m - 1) + production_time(m - 1, F.least(first, wave_blocks(m))) - production_time(m - 1, F.lit(1.0))
+    return F.when(m <= 1, _consume(first, small)).otherwise(later)
+
+
+def answer_execution(depth: Column) -> Column:
+    """Execution time of the answers at a depth, worst case: the producers' response, their time up to the block of
+    their critical point, and what is left of the operation's own processing from there on.
 
-    Producers deliver at the inverse of their own output curve, capped at what they emit; the
-    reading saturates from the third level on, and is kept beside the schedule for comparison.
+    A producer without a critical point sets the pace to its last block.
     """
-    j, k1, t = jn / n, n // b, INPUT_PER_ROW * b
-    k2 = int(round(s * n)) // b
-
-    def curve(x, small):
-        return j * b * min(x, small) * x
-
-    def inverse(y, small, large):
-        root = (y / (j * b)) ** 0.5
-        return min(large, -(-(root if root <= small else y / (j * b * small)) // 1))
-
-    def proc(x, small):
-        h, tail = min(x, small), max(0, x - small)
-        if x < 1:
-            return 0.0
-        return h * 2 * (t + b * (HASH + STORE)) + (2 * h - 1) * OVERHEAD * b * COMPARE + 2 * STORE * j * b * b * h * h + tail * (t + b * HASH + OVERHEAD * b * COMPARE + 2 * STORE * j * b * b * small)
-
-    response, wave = [0.0], k2
-    for _ in range((depth + 1) // 2 - 1):
-        r1 = inverse(1, wave, k1)
-        produced = curve(k1, wave)
-        need = min(r1, produced)
-        response.append(response[-1] + proc(inverse(need, wave, k1), wave))
-        wave = max(1, int(produced))
-    r1 = inverse(1, wave, wave)
-    out = response[-1] + proc(r1, wave) - (proc(1, wave) if first_block_credit and depth > 2 else 0.0)
-    return out, response[-1] + proc(wave, wave)
+    m, large, small = _answer_inputs(depth)
+    c = critical_step()
+    at_critical = F.coalesce(_c("j") * _c("b") * c * c, wave_blocks(m))
+    at_critical = F.least(F.greatest(F.floor(at_critical + 1e-9), F.lit(1.0)), wave_blocks(m))
+    later = grower_response(m - 1) + production_time(m - 1, at_critical) + _consume(large, small) - _consume(F.least(at_critical, large), small)
+    return F.when(m <= 1, _consume(large, small)).otherwise(later)

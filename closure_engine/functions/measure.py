@@ -5,11 +5,14 @@ from __future__ import annotations
 import time
 from contextlib import contextmanager
 
-from pyspark.sql import DataFrame
+import pandas as pd
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from ..operators.joins import block_symmetric, step_counts
 from ..sources.io import to_blocks
+from ..sources.scratch import Scratch
 
 
 def join_selectivity(edges: DataFrame) -> DataFrame:
@@ -40,9 +43,42 @@ def block_curve(edges: DataFrame, rows: int = 20) -> DataFrame:
     return steps.crossJoin(F.broadcast(facts)).select("step", "rows", "cum_rows", F.round(predicted, 6).alias("predicted"))
 
 
-def ratio(barrier: float, pipelined: float) -> float:
+def answer_steps(edges: DataFrame, depths: list[int], rows: int, first: Column, last: Column, scratch: Scratch, every: int = 8) -> DataFrame:
+    """(depth, answers, first_step, last_step, barrier_step, ratio) measured on blocked edges.
+
+    A walk is there in the step in which the last of its blocks is read; the pipelined plan has the
+    first answer of a depth at ``first_step`` and the last at ``last_step``.  The barrier plan reads
+    all blocks once a level and gives the answers of a depth after its level.  ``first`` and
+    ``last`` select the bound ends.  ``ratio`` is the response of the barrier plan over that of the other.
+    """
+    blocks = scratch.keep(to_blocks(edges, rows), "blocks")
+    k1 = blocks.agg(F.max("block_no").alias("k1"))
+    links = blocks.select(F.col("src").alias("node"), F.col("dst").alias("to"), "block_no")
+    wave, out = None, None
+    for depth in range(1, max(depths) + 1):
+        if wave is None:
+            wave = blocks.where(first).select(F.col("src").alias("a"), F.col("dst").alias("node"), F.col("block_no").alias("step"))
+        else:
+            wave = wave.join(links, "node").groupBy("a", F.col("to").alias("node")).agg(F.min(F.greatest("step", "block_no")).alias("step"))
+        if depth % every == 0:
+            wave = scratch.keep(wave, "wave")
+        if depth in depths:
+            met = wave.withColumnRenamed("node", "dst").where(last).agg(F.count("*").alias("answers"), F.min("step").alias("first_step"), F.max("step").alias("last_step"))
+            met = met.withColumn("depth", F.lit(depth))
+            out = met if out is None else out.unionByName(met)
+    out = out.crossJoin(F.broadcast(k1)).withColumn("barrier_step", F.expr("(depth + 1) div 2") * F.col("k1"))  # one row
+    return out.select("depth", "answers", "first_step", "last_step", "barrier_step", ratio("barrier_step", "first_step").alias("ratio"))
+
+
+def ratio(barrier: str, pipelined: str) -> Column:
     """Response ratio; above 1 the pipelined plan answers earlier."""
-    return barrier / pipelined
+    return F.round(F.col(barrier) / F.col(pipelined), 6)
+
+
+@F.pandas_udf(DoubleType())
+def largest_gap(cumulative: pd.Series, predicted: pd.Series) -> float:
+    """Aggregate: largest distance of a measured curve from the predicted one, as a share of its end."""
+    return float((cumulative - predicted).abs().max() / cumulative.max()) if len(cumulative) else 0.0
 
 
 @contextmanager

@@ -26,6 +26,21 @@ def serial_queue(edges: DataFrame, bindings: DataFrame, max_depth: int) -> DataF
     return out.groupBy("qid").agg(F.min("depth").alias("depth"))
 
 
+def serial_reach(edges: DataFrame, constant, max_depth: int = 1 << 20) -> DataFrame:
+    """(node, depth) of Reach(?, c): one depth after another, a pass that extracts the new answers, then a pass that queues them."""
+    scratch = Scratch(edges.sparkSession, "queue")
+    queue = edges.sparkSession.createDataFrame([(0, int(constant))], "qid bigint, node bigint")
+    seen = Seen(scratch)
+    seen.add(queue.select("node", F.lit(0).alias("depth")).limit(0))
+    for depth in range(1, max_depth + 1):
+        extracted = scratch.keep(step(queue, edges, backward=True).select("node", F.lit(depth).alias("depth")).join(seen.all().select("node"), "node", "left_anti"), "answers")
+        seen.add(extracted)
+        queue = scratch.keep(extracted.select(F.lit(0).cast("bigint").alias("qid"), "node"), "queue")
+        if stop.on_empty(queue):
+            break
+    return seen.all()
+
+
 def independent(edges: DataFrame, bindings: DataFrame, max_depth: int) -> DataFrame:
     """Every depth as a plan of its own, nothing shared: depth (depth - 1) / 2 joins in all."""
     scratch = Scratch(edges.sparkSession, "independent")

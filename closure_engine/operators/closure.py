@@ -22,10 +22,13 @@ COMPACT = 8
 
 
 class Seen:
-    """Union of earlier waves, compacted now and then so that plans stay small."""
+    """Union of earlier waves, compacted now and then so that plans stay small.
 
-    def __init__(self, scratch: Scratch):
-        self.scratch, self.parts = scratch, []
+    ``owner`` tells that nothing else reads the waves, so compacted ones are deleted.
+    """
+
+    def __init__(self, scratch: Scratch, owner: bool = True):
+        self.scratch, self.owner, self.parts = scratch, owner, []
 
     def add(self, wave: DataFrame) -> None:
         self.parts.append(wave)
@@ -33,7 +36,8 @@ class Seen:
             old, last = self.parts[:-1], self.parts[-1]  # the last is still being expanded
             self.parts = old
             whole = self.scratch.keep(self.all(), "seen")
-            self.scratch.drop(*old)
+            if self.owner:
+                self.scratch.drop(*old)
             self.parts = [whole, last]
 
     def all(self) -> DataFrame:
@@ -201,8 +205,8 @@ class Verification:
         self.levels: list[dict] = []
 
     def run(self) -> DataFrame:
-        """(qid, depth): satisfied depths (least depth only in delta mode)."""
-        return self._rounds() if self.mode == "delta" else self._walks()
+        """(qid, depth): satisfied depths (least depth only in delta mode), as a table; the waves are deleted."""
+        return self.scratch.settle(self._rounds() if self.mode == "delta" else self._walks())
 
     @staticmethod
     def _met(rows: DataFrame, before: DataFrame, max_depth: int) -> DataFrame:
@@ -216,7 +220,7 @@ class Verification:
         side = lambda c, s: self.bindings.select(F.lit(s).alias("side"), "qid", F.col(c).alias("node"))
         wave = side("a", "f").unionByName(side("c", "b"))
         before = self.bindings.select("qid", F.col("c").alias("node"), F.lit(0).alias("depth"))
-        seen, answers, depth, rounds, size = Seen(self.scratch), [], 0, Rounds(self.unroll), None
+        seen, answers, depth, rounds, size = Seen(self.scratch, owner=False), [], 0, Rounds(self.unroll), None
         seen.add(wave.withColumn("depth", F.lit(-1)).limit(0))
         while 2 * depth < self.max_depth:
             rounds.levels = min(rounds.levels, (self.max_depth + 1) // 2 - depth)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.horn import Goal, Program
@@ -15,9 +15,10 @@ def solve(program: Program, catalog: Catalog, goal: Goal, max_rounds: int = 1 <<
     """Rows (a0, a1, ...) of the goal, its constants selected.
 
     Rounds join every rule once per derived body atom, with that atom's newest rows; domains are
-    finite, so the rounds end.  A predicate that is both stored and derived holds the union.
+    finite, so the rounds end.  A predicate that is both stored and derived holds the union; ground
+facts in the program are rows like any other.
     """
-    scratch = Scratch(next(iter(catalog.tables.values())).sparkSession, "fixpoint")
+    scratch = Scratch(SparkSession.active(), "fixpoint")
     names = sorted(program.derived)
     total: dict[str, DataFrame] = {}
     for p in names:
@@ -57,6 +58,8 @@ def solve(program: Program, catalog: Catalog, goal: Goal, max_rounds: int = 1 <<
             total[p] = total[p].unionByName(rows) if p in total else rows
         if not delta:
             break
+    if goal.predicate not in total:  # no rule without recursion: nothing can be derived
+        return scratch.spark.createDataFrame([], ", ".join(f"a{k} bigint" for k in range(len(goal.args))))
     rows = total[goal.predicate]
     for k, a in enumerate(goal.args):
         if a is not None:

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.io import running
 from .rel import hinted
 
 
@@ -25,9 +26,8 @@ def block_symmetric(r1: DataFrame, r2: DataFrame, on1: str, on2: str) -> DataFra
 
 
 def step_counts(pairs: DataFrame) -> DataFrame:
-    """(step, rows, cum_rows); the window runs over one row per step."""
-    per = pairs.groupBy("step").agg(F.count("*").alias("rows"))
-    return per.withColumn("cum_rows", F.sum("rows").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)))
+    """(step, rows, cum_rows)."""
+    return running(pairs.groupBy("step").agg(F.count("*").alias("rows")), "step", {"cum_rows": F.col("rows")})
 
 
 def output_blocks(steps: DataFrame, rows: int) -> DataFrame:
@@ -44,6 +44,5 @@ def stored_rows(r1: DataFrame, r2: DataFrame, store_tail: bool = False) -> DataF
     sizes = r1.groupBy(F.col("block_no").alias("step")).agg(F.count("*").alias("n1")).join(r2.groupBy(F.col("block_no").alias("step")).agg(F.count("*").alias("n2")), "step", "full")
     ends = r1.agg(F.max("block_no").alias("k1")).crossJoin(r2.agg(F.max("block_no").alias("k2")))  # one row each
     kept = sizes.crossJoin(F.broadcast(ends)).withColumn("keep", F.lit(True) if store_tail else F.col("step") <= F.least("k1", "k2"))
-    w = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)  # one row per step
-    held = lambda c: F.sum(F.when(F.col("keep"), F.coalesce(c, F.lit(0))).otherwise(0)).over(w)
-    return kept.select("step", held("n1").alias("stored_r1"), held("n2").alias("stored_r2"))
+    held = lambda c: F.when(F.col("keep"), F.coalesce(c, F.lit(0))).otherwise(0)
+    return running(kept, "step", {"stored_r1": held("n1"), "stored_r2": held("n2")}).select("step", "stored_r1", "stored_r2")

@@ -11,6 +11,11 @@ def rollup(waves: DataFrame) -> DataFrame:
     return waves.rollup("view", "depth").agg(F.count("*").alias("n"))
 
 
+def cube(waves: DataFrame) -> DataFrame:
+    """(view, depth, n): rows by every subset of view and depth."""
+    return waves.cube("view", "depth").agg(F.count("*").alias("n"))
+
+
 def top_fanout(edges: DataFrame, k: int) -> DataFrame:
     """(src, n): the k nodes with most outgoing edges, ties by key."""
     return edges.groupBy("src").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "src").limit(k)

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
-
 from pyspark.sql import DataFrame
 
 
@@ -15,11 +13,3 @@ def on_empty(wave: DataFrame) -> bool:
 def on_subset(wave: DataFrame, seen: DataFrame, on: list[str]) -> bool:
     """A wave inside the union of its earlier waves: cyclic data gives nothing new."""
     return not wave.join(seen.select(*on), on, "left_anti").limit(1).count()
-
-
-@dataclass
-class Limits:
-    """Depth cap (always present, so every loop ends) and levels per materialised round."""
-
-    max_depth: int = 1 << 20
-    unroll: int = 1

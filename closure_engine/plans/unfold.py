@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.horn import Atom, Comparison, Goal, Program, Rule, Var, eliminate, substitute
@@ -67,8 +67,10 @@ def resolvents(program: Program, goal: Goal, depth: int) -> Iterator[Resolvent]:
 def body_rows(body: tuple, head: tuple, catalog: Catalog, allow_cross: bool = False) -> DataFrame:
     """Distinct rows of a conjunctive body projected on ``head``; atoms are joined where they share variables."""
     atoms, tests = [b for b in body if isinstance(b, Atom)], [b for b in body if isinstance(b, Comparison)]
-    pending = atoms[1:]
-    df = catalog.arguments(atoms[0])
+    if not atoms:  # a ground fact
+        pending, df = [], SparkSession.active().range(1)
+    else:
+        pending, df = atoms[1:], catalog.arguments(atoms[0])
     while pending:
         found = next((a for a in pending if {v.name for v in a.variables} & set(df.columns)), None)
         if found is None:
@@ -90,7 +92,11 @@ def body_rows(body: tuple, head: tuple, catalog: Catalog, allow_cross: bool = Fa
 def to_dataframe(resolvent: Resolvent, catalog: Catalog, goal: Goal | None = None) -> DataFrame:
     """Answer rows (a0, a1, ...) of one resolvent."""
     r = resolvent.bound(goal) if goal else resolvent
-    return body_rows(r.rule.body, r.rule.head.args, catalog)
+    rows = body_rows(r.rule.body, r.rule.head.args, catalog)
+    for k, (given, own) in enumerate(zip(goal.args if goal else (), r.rule.head.args, strict=False)):
+        if given is not None and given != own:  # a constant of the rule's own
+            rows = rows.where(F.col(f"a{k}") == F.lit(given))
+    return rows
 
 
 def to_sql(resolvent: Resolvent, columns: dict[str, tuple[str, ...]], goal: Goal | None = None) -> str:
@@ -108,5 +114,6 @@ def to_sql(resolvent: Resolvent, columns: dict[str, tuple[str, ...]], goal: Goal
             else:
                 where.append(f"{here} = {text(a)}")
     where += [f"{text(t.left)} {t.sign} {text(t.right)}" for t in r.rule.body if isinstance(t, Comparison)]
+    where += [f"{text(own)} = {given!r}" for given, own in zip(goal.args if goal else (), r.rule.head.args, strict=False) if given is not None and given != own]
     out = ", ".join(f"{text(a)} AS a{k}" for k, a in enumerate(r.rule.head.args))
-    return f"SELECT DISTINCT {out} FROM {', '.join(tables)}" + (f" WHERE {' AND '.join(where)}" if where else "")
+    return f"SELECT DISTINCT {out}" + (f" FROM {', '.join(tables)}" if tables else "") + (f" WHERE {' AND '.join(where)}" if where else "")

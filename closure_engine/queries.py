@@ -26,20 +26,26 @@ def ids(df: DataFrame, *columns: str) -> DataFrame:
     return df.select(*(F.col(c).cast("int" if c in ("depth", "level", "i") else "bigint").alias(c) for c in columns))
 
 
-def bindings20(spark: SparkSession, edges: DataFrame, nodes: int) -> DataFrame:
-    """Twenty goals: a = k, c = (7 k + 3) mod ``nodes``."""
-    return spark.createDataFrame([(k, k, (7 * k + 3) % nodes) for k in range(20)], "qid bigint, a bigint, c bigint")
+#: table and column whose distinct values are the nodes of a view
+NODES = {"order_chain": ("orders", "o_orderkey"), "event_chain": ("events", "event_id"), "part_tree": ("part", "p_partkey"), "part_next": ("part", "p_partkey"), "nation_ring": ("nation", "n_nationkey"), "nation_trade": ("nation", "n_nationkey"), "user_next": ("events", "user_id")}
 
 
-def order_bindings(spark: SparkSession, d: str) -> DataFrame:
-    """``bindings20`` over orders, and for k < 20 the order k with the third order after it, if there is one."""
-    e = E.order_chain(spark, d)
-    n = io.load(spark, d, "orders").agg(F.count("*").alias("n"))
+def bindings(spark: SparkSession, d: str, view: str, edges: DataFrame) -> DataFrame:
+    """Goals over the n nodes of a view, for k < 20: a = k and c = (7 k + 3) mod n as qid k; for k < 5 the
+    constant n + k, which is no node, as qid 200 + k; on chains and trees also a walk of three edges from
+    node k, if there is one, as qid 100 + k."""
+    table, column = NODES[view]
+    n = io.load(spark, d, table).agg(F.count_distinct(column).alias("n"))
     k = spark.range(20).select(F.col("id").alias("qid"))
     plain = k.crossJoin(F.broadcast(n)).select("qid", F.col("qid").alias("a"), ((F.col("qid") * 7 + 3) % F.col("n")).alias("c"))
-    hop = lambda x: e.select(F.col("src").alias(x), F.col("dst").alias(f"{x}1"))
-    third = k.join(hop("qid"), "qid").join(hop("y").withColumnRenamed("y", "qid1").withColumnRenamed("y1", "q2"), "qid1").join(hop("z").withColumnRenamed("z", "q2").withColumnRenamed("z1", "c"), "q2")
-    return plain.unionByName(third.select((F.col("qid") + 100).alias("qid"), F.col("qid").alias("a"), "c"))
+    none = k.where("qid < 5").crossJoin(F.broadcast(n)).select((F.col("qid") + 200).alias("qid"), F.col("qid").alias("a"), (F.col("n") + F.col("qid")).alias("c"))
+    out = plain.unionByName(none)
+    if view in ("order_chain", "event_chain", "part_tree"):
+        walk = k.select("qid", F.col("qid").alias("n0"))
+        for i in range(3):
+            walk = walk.join(edges.select(F.col("src").alias(f"n{i}"), F.col("dst").alias(f"n{i + 1}")), f"n{i}")
+        out = out.unionByName(walk.select((F.col("qid") + 100).alias("qid"), F.col("n0").alias("a"), F.col("n3").alias("c")))
+    return out
 
 
 def _view(name: str) -> Query:
@@ -69,26 +75,40 @@ def reach_to_order(spark: SparkSession, d: str) -> DataFrame:
     return ids(closure.reach_to(edges, last), "node")
 
 
-NODES = {"nation_ring": 25, "user_next": 15, "part_next": 200}
+def goals(spark: SparkSession, d: str, name: str) -> tuple[DataFrame, DataFrame]:
+    scratch = Scratch(spark, "goals")
+    edges = scratch.keep(E.VIEWS[name](spark, d), name)
+    return edges, scratch.keep(bindings(spark, d, name, edges), "goals")
+
 
+def _verify(name: str, unroll: int = 8) -> Query:
+    """Both waves; with ``unroll=1`` a barrier after every level."""
 
-def goals(spark: SparkSession, d: str, name: str) -> tuple[DataFrame, DataFrame]:
-    edges = Scratch(spark, "edges").keep(E.VIEWS[name](spark, d), name)
-    return edges, order_bindings(spark, d) if name == "order_chain" else bindings20(spark, edges, NODES[name])
+    def run(spark, d):
+        return ids(closure.verify_many(*goals(spark, d, name), unroll=unroll), "qid", "depth")
+
+    return run
 
 
-def _verify(name: str, cap: int = 1 << 20) -> Query:
+def _baseline(method, name: str, cap: int = 1 << 20) -> Query:
     def run(spark, d):
-        edges, bindings = goals(spark, d, name)
-        return ids(closure.verify_many(edges, bindings, cap), "qid", "depth")
+        return ids(method(*goals(spark, d, name), cap), "qid", "depth")
 
     return run
 
 
-def _baseline(method, name: str, cap: int) -> Query:
+def _pairs(method, name: str) -> Query:
+    """Closure of a view by a baseline."""
+
     def run(spark, d):
-        edges, bindings = goals(spark, d, name)
-        return ids(method(edges, bindings, cap), "qid", "depth")
+        return ids(method(Scratch(spark, "edges").keep(E.VIEWS[name](spark, d), name)), "src", "dst")
+
+    return run
+
+
+def _serial_reach(name: str, constant: int) -> Query:
+    def run(spark, d):
+        return ids(baseline.serial_reach(Scratch(spark, "edges").keep(E.VIEWS[name](spark, d), name), constant), "node")
 
     return run
 
@@ -111,8 +131,7 @@ def resolvent_ff(spark: SparkSession, d: str) -> DataFrame:
 
 
 def resolvent_bb(spark: SparkSession, d: str) -> DataFrame:
-    edges, bindings = goals(spark, d, "user_next")
-    return ids(closure.verify_many(edges, bindings, 6, "walks", until_cap=True), "qid", "depth")
+    return ids(closure.verify_many(*goals(spark, d, "user_next"), 6, "walks", until_cap=True), "qid", "depth")
 
 
 def resolvent_sizes(spark: SparkSession, d: str) -> DataFrame:
@@ -160,18 +179,17 @@ def _tree(policy: str) -> Query:
     return run
 
 
-def mode_barrier(spark: SparkSession, d: str) -> DataFrame:
-    edges, bindings = goals(spark, d, "order_chain")
-    starts = bindings.select(F.col("a").alias("x")).distinct()
-    reached = closure.least_depths(edges, closure.seeds(spark, starts), 1 << 20, unroll=1)
-    return ids(bindings.join(reached.select(F.col("qid").alias("a"), F.col("node").alias("c"), "depth"), ["a", "c"]), "qid", "depth")
-
-
-def mode_unrolled(spark: SparkSession, d: str) -> DataFrame:
-    edges, bindings = goals(spark, d, "order_chain")
-    starts = bindings.select(F.col("a").alias("x")).distinct()
-    reached = closure.least_depths(edges, closure.seeds(spark, starts), 1 << 20, unroll=8)
-    return ids(bindings.join(reached.select(F.col("qid").alias("a"), F.col("node").alias("c"), "depth"), ["a", "c"]), "qid", "depth")
+def tree_t6_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """(policy, op, rows): what every operation of the three trees for depth 6 gives."""
+    edges = Scratch(spark, "edges").keep(E.order_chain(spark, d), "order_chain")
+    first, last = edges.select("src").where("src % 10 = 0").distinct(), edges.select("dst").where("dst % 10 = 0").distinct()
+    rows = []
+    for policy in ("shared", "balanced", "left_deep"):
+        sizes: dict[str, int] = {}
+        dag = plan.decompose([6], policy)
+        plan.evaluate(dag, edges, first, last, sizes=sizes)
+        rows += [(policy, plan.name(c), sizes[plan.name(c)]) for c, op in dag.ops.items() if op.left is not None]
+    return spark.createDataFrame(rows, "policy string, op string, rows bigint")
 
 
 def _linear(triple, constants, variant: str = "counter", depth: int = 1 << 16) -> Query:
@@ -225,10 +243,10 @@ def indirect_rewritten(spark: SparkSession, d: str) -> DataFrame:
 
 
 def fixpoint_mutual(spark: SparkSession, d: str) -> DataFrame:
-    """Nodes at odd distance from nation 0 on the ring: two mutually recursive predicates."""
+    """Parts at odd distance from the root of the tree: two mutually recursive predicates."""
     program = horn.parse_program("odd(X, Y) :- hop(X, Y). odd(X, Z) :- even(X, Y), hop(Y, Z). even(X, Z) :- odd(X, Y), hop(Y, Z).")
-    rows = fixpoint.solve(program, _catalog(E.nation_ring(spark, d)), horn.parse_goal("odd(0, ?)"))
-    return ids(rows.select(F.col("a1").alias("node")), "node")
+    rows = fixpoint.solve(program, _catalog(E.part_tree(spark, d)), horn.parse_goal("odd(?, 0)"))
+    return ids(rows.select(F.col("a0").alias("node")), "node")
 
 
 def join_selectivity(spark: SparkSession, d: str) -> DataFrame:
@@ -246,14 +264,19 @@ def selection_factor(spark: SparkSession, d: str) -> DataFrame:
 SIZES, BLOCKS = (10_000, 200_000, 400_000, 600_000, 800_000), (20, 40, 60, 80, 100)
 
 
-def _rounded(df: DataFrame) -> DataFrame:
-    return df.select(*(F.round(c, 6).alias(c) if t == "double" else c for c, t in df.dtypes))
+def _rounded(df: DataFrame, digits: int = 6) -> DataFrame:
+    return df.select(*(F.round(c, digits).alias(c) if t == "double" else c for c, t in df.dtypes))
 
 
 def cost_barrier(spark: SparkSession, d: str) -> DataFrame:
     return _rounded(cost.parameters(spark, SIZES, BLOCKS).select("n", "b", *(c.alias(k) for k, c in cost.barrier_join().items())))
 
 
+def cost_full_scan(spark: SparkSession, d: str) -> DataFrame:
+    """The barrier join when the selection reads all blocks of the base."""
+    return _rounded(cost.parameters(spark, SIZES, BLOCKS).select("n", "b", *(c.alias(k) for k, c in cost.barrier_join(scan_full=True).items())))
+
+
 def cost_steps(spark: SparkSession, d: str) -> DataFrame:
     x = cost.parameters(spark, (10_000,), (20,)).withColumn("step", F.explode(F.sequence(F.lit(1), F.col("k1").cast("int"))))
     return _rounded(x.select("step", *(c.alias(k) for k, c in cost.step(F.col("step")).items())))
@@ -308,20 +331,90 @@ def cost_size_sweep(spark: SparkSession, d: str) -> DataFrame:
 
 
 def cost_literal(spark: SparkSession, d: str) -> DataFrame:
-    rows = [(i, *(round(x, 6) for x in cost.literal_response_execution(200_000, 20, 1.0, i))) for i in range(2, 33)]
-    return spark.createDataFrame(rows, "depth int, response double, execution double")
+    """Response and execution time of every depth by the closed forms."""
+    grid = cost.parameters(spark, (200_000,), (20, 100), (0.5, 1.0, 2.0)).withColumn("depth", F.explode(F.sequence(F.lit(2), F.lit(32))))
+    return _rounded(grid.select("n", "b", "jn", "depth", cost.answer_response(F.col("depth")).alias("response"), cost.answer_execution(F.col("depth")).alias("execution")), 4)
+
+
+def cost_production(spark: SparkSession, d: str) -> DataFrame:
+    """Time until the operation of each level has produced 1, 10 and 100 blocks, and its response time."""
+    grid = cost.parameters(spark, (200_000,), (20, 100), (0.5, 1.0, 2.0)).withColumn("level", F.explode(F.sequence(F.lit(1), F.lit(16))))
+    grid = grid.withColumn("y", F.explode(F.array(F.lit(1), F.lit(10), F.lit(100))))
+    made = cost.production_time(F.col("level"), F.col("y").cast("double"))
+    return _rounded(grid.select("n", "b", "jn", "level", "y", made.alias("t"), cost.grower_response(F.col("level")).alias("response")), 4)
 
 
 def sharing_counts(spark: SparkSession, d: str) -> DataFrame:
-    return spark.createDataFrame([(k, plan.shared_joins(k), plan.unshared_joins(k)) for k in range(1, 33)], "d int, shared int, unshared int")
+    """Joins planned for depths 1..d, shared between neighbours and not shared at all."""
+    joins_of = lambda k, span: plan.decompose(list(range(1, k + 1)), share_span=span).joins
+    return spark.createDataFrame([(k, joins_of(k, 1), joins_of(k, 0)) for k in range(1, 33)], "d int, shared int, unshared int")
+
+
+def result_fanout(spark: SparkSession, d: str) -> DataFrame:
+    """(result, readers) of the shared plan for depths 1..32."""
+    return spark.createDataFrame(plan.fanout(32), "result string, readers int")
 
 
 def level_profile(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(plan.profile(32), "level int, ops int")
 
 
-def block_join_steps(spark: SparkSession, d: str) -> DataFrame:
-    return measure.block_curve(E.event_chain(spark, d), 20).select("step", F.col("rows").cast("bigint").alias("rows"), F.col("cum_rows").cast("bigint").alias("cum_rows"), "predicted")
+def _measured(runs, depths: list[int]) -> Query:
+    """Answers of ``depths`` between tenths of the nodes, in steps, for every (tag, edges, rows a block) of ``runs``."""
+
+    def run(spark, d):
+        out = None
+        for tag, edges, rows in runs(spark, d):
+            scratch = Scratch(spark, "measured")
+            found = measure.answer_steps(scratch.keep(edges, "edges"), depths, rows, F.col("src") % 10 == 0, F.col("dst") % 10 == 0, scratch)
+            found = found.select(F.lit(tag).alias("run"), "depth", "answers", *(F.col(c).cast("bigint").alias(c) for c in ("first_step", "last_step", "barrier_step")), "ratio")
+            out = found if out is None else out.unionByName(found)
+        return out
+
+    return run
+
+
+def _share_of_users(spark: SparkSession, d: str, q: int) -> DataFrame:
+    events = io.load(spark, d, "events").where(F.col("user_id") % 4 < q)
+    return E.next_in(events, "user_id", ["ts", "event_id"], "event_id")
+
+
+measured_depth = _measured(lambda spark, d: [(20, E.event_chain(spark, d), 20)], list(range(1, 33)))
+measured_blocks = _measured(lambda spark, d: [(b, E.event_chain(spark, d), b) for b in BLOCKS], [4, 6, 8, 24, 32])
+measured_fan = _measured(lambda spark, d: [(k, E.event_fan(spark, d, k), 20) for k in (1, 2, 3)], [2, 3, 4, 6, 8])
+measured_size = _measured(lambda spark, d: [(q, _share_of_users(spark, d, q), 20) for q in (1, 2, 3, 4)], [8, 24, 32])
+
+
+def measured_modes(spark: SparkSession, d: str) -> DataFrame:
+    """(mode, depth, response, execution): wall-clock seconds of the pipeline and of the barrier plan on the same goals."""
+    edges, asked = goals(spark, d, "order_chain")
+    pipeline = flow.Pipeline(edges, asked, 3, rows=4000, per_batch=4)
+    pipeline.run()
+    rows = [("pipelined", i, r, x) for i, r, x in pipeline.timings()]
+    level: dict[str, float] = {}
+    for i in (1, 2, 3):
+        with measure.timed(level, f"depth {i}"):
+            closure.verify_many(edges, asked, i, unroll=1).count()
+        rows.append(("barrier", i, level[f"depth {i}"], level[f"depth {i}"]))
+    return spark.createDataFrame(rows, "mode string, depth int, response double, execution double")
+
+
+def _curve(name: str, rows: int) -> Query:
+    def run(spark, d):
+        return measure.block_curve(E.VIEWS[name](spark, d), rows).select("step", F.col("rows").cast("bigint").alias("rows"), F.col("cum_rows").cast("bigint").alias("cum_rows"), "predicted")
+
+    return run
+
+
+def curve_gap(spark: SparkSession, d: str) -> DataFrame:
+    """(view, b, gap): largest distance of the measured from the predicted output curve, as a share of its end."""
+    ship_package(spark)
+    out = None
+    for name, rows in (("event_chain", 20), ("event_chain", 40), ("order_chain", 20)):
+        curve = measure.block_curve(E.VIEWS[name](spark, d), rows)
+        row = curve.groupBy().agg(measure.largest_gap(F.col("cum_rows").cast("double"), "predicted").alias("gap")).select(F.lit(name).alias("view"), F.lit(rows).alias("b"), F.round("gap", 6).alias("gap"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 def _blocked(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
@@ -339,12 +432,16 @@ def stored_rows(spark: SparkSession, d: str) -> DataFrame:
     return joins.stored_rows(base, seeds).select(*(F.col(c).cast("bigint").alias(c) for c in ("step", "stored_r1", "stored_r2")))
 
 
-def report_rollup(spark: SparkSession, d: str) -> DataFrame:
+def _report(form) -> Query:
+    return lambda spark, d: form(_report_waves(spark, d))
+
+
+def _report_waves(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for name in ("order_chain", "part_tree", "nation_ring"):
         rows = closure.resolvent_rows(E.VIEWS[name](spark, d), 4).select(F.lit(name).alias("view"), F.col("depth").cast("int").alias("depth"))
         out = rows if out is None else out.unionByName(rows)
-    return report.rollup(out)
+    return out
 
 
 def top_fanout(spark: SparkSession, d: str) -> DataFrame:
@@ -396,26 +493,18 @@ def bind_tenth(spark: SparkSession, d: str) -> DataFrame:
     return ids(E.event_chain(spark, d).where("src % 10 = 0"), "src", "dst")
 
 
-def naive_rounds(spark: SparkSession, d: str) -> DataFrame:
-    return ids(baseline.naive_bottom_up(E.nation_ring(spark, d)), "src", "dst")
-
-
-def squaring_ring(spark: SparkSession, d: str) -> DataFrame:
-    return ids(baseline.squaring(E.nation_ring(spark, d)), "src", "dst")
-
-
 def recursive_cte_tree(spark: SparkSession, d: str) -> DataFrame:
-    return ids(baseline.recursive_cte(E.part_tree(spark, d), 24), "src", "dst")
+    edges = E.part_tree(spark, d)
+    deepest = edges.agg(F.max("src")).first()[0] or 0  # each step halves the key
+    return ids(baseline.recursive_cte(edges, int(deepest).bit_length() + 1), "src", "dst")
 
 
 def flow_verify(spark: SparkSession, d: str) -> DataFrame:
-    edges, bindings = goals(spark, d, "order_chain")
-    return ids(flow.Pipeline(edges, bindings, 3, rows=4000, per_batch=8).run(), "qid", "depth")
+    return ids(flow.Pipeline(*goals(spark, d, "order_chain"), 3, rows=4000, per_batch=8).run(), "qid", "depth")
 
 
 def flow_fused(spark: SparkSession, d: str) -> DataFrame:
-    edges, bindings = goals(spark, d, "order_chain")
-    return ids(flow.fused(edges, bindings, 3, rows=4000, per_batch=8), "qid")
+    return ids(flow.fused(*goals(spark, d, "order_chain"), 3, rows=4000, per_batch=8), "qid")
 
 
 def flow_compose(spark: SparkSession, d: str) -> DataFrame:
@@ -429,6 +518,14 @@ def flow_event_edges(spark: SparkSession, d: str) -> DataFrame:
     return ids(flow.run_to_table(flow.next_event_edges(stream), Scratch(spark, "flow"), "edges", "src bigint, dst bigint"), "src", "dst")
 
 
+def event_windows(spark: SparkSession, d: str) -> DataFrame:
+    return flow.windowed_counts(io.load(spark, d, "events")).select(F.unix_micros(F.col("start").cast("timestamp")).alias("start"), "event_type", "n")
+
+
+def event_sessions(spark: SparkSession, d: str) -> DataFrame:
+    return flow.session_counts(io.load(spark, d, "events")).select("user_id", F.unix_micros(F.col("start").cast("timestamp")).alias("start"), "n")
+
+
 def queries() -> dict[str, Query]:
     orders = range(20)
     return {
@@ -465,24 +562,42 @@ def queries() -> dict[str, Query]:
         "verify_ring": _verify("nation_ring"),
         "verify_user": _verify("user_next"),
         "verify_part": _verify("part_next"),
+        "verify_event": _verify("event_chain"),
+        "verify_tree": _verify("part_tree"),
+        "verify_trade": _verify("nation_trade"),
         "verify_levels": verify_levels,
         "walk_counts": walk_counts,
         "walk_paths": walk_paths,
         "serial_queue": _baseline(baseline.serial_queue, "nation_ring", 6),
+        "serial_queue_order": _baseline(baseline.serial_queue, "order_chain"),
+        "serial_queue_part": _baseline(baseline.serial_queue, "part_next", 8),
+        "serial_reach_tree": _serial_reach("part_tree", 0),
+        "serial_reach_ring": _serial_reach("nation_ring", 3),
+        "serial_reach_part": _serial_reach("part_next", 7),
+        "reach_to_ring": _reach("nation_ring", 3, "node", backward=True),
+        "reach_to_part": _reach("part_next", 7, "node", backward=True),
         "independent": _baseline(baseline.independent, "nation_ring", 6),
+        "independent_order": _baseline(baseline.independent, "order_chain", 6),
+        "independent_part": _baseline(baseline.independent, "part_next", 6),
         "double_wavefront": _baseline(baseline.double_wavefront, "nation_ring", 6),
-        "single_wavefront": _baseline(baseline.single_wavefront, "order_chain", 1 << 20),
-        "naive_rounds": naive_rounds,
+        "double_wavefront_order": _baseline(baseline.double_wavefront, "order_chain"),
+        "double_wavefront_part": _baseline(baseline.double_wavefront, "part_next", 8),
+        "single_wavefront": _baseline(baseline.single_wavefront, "order_chain"),
+        "single_wavefront_part": _baseline(baseline.single_wavefront, "part_next"),
+        "naive_rounds": _pairs(baseline.naive_bottom_up, "nation_ring"),
+        "naive_rounds_order": _pairs(baseline.naive_bottom_up, "order_chain"),
         "tree_t6_shared": _tree("shared"),
         "tree_t6_balanced": _tree("balanced"),
         "tree_t6_left_deep": _tree("left_deep"),
-        "squaring_ring": squaring_ring,
+        "tree_t6_sizes": tree_t6_sizes,
+        "squaring_ring": _pairs(baseline.squaring, "nation_ring"),
+        "squaring_order": _pairs(baseline.squaring, "order_chain"),
         "recursive_cte_tree": recursive_cte_tree,
-        "mode_barrier": mode_barrier,
-        "mode_unrolled": mode_unrolled,
+        "mode_barrier": _verify("order_chain", 1),
+        "mode_unrolled": _verify("order_chain", 8),
         "linear_orders_parts": _linear(E.triple_orders_parts, orders),
-        "linear_counter": _linear(E.triple_orders_parts, orders, "counter"),
-        "linear_levelwise": _linear(E.triple_orders_parts, range(5), "levelwise"),
+        "linear_counter": _linear(E.triple_same_generation, _largest_parts, "counter"),
+        "linear_levelwise": _linear(E.triple_orders_parts, orders, "levelwise"),
         "linear_nested": _linear(E.triple_orders_parts, orders, "nested"),
         "linear_same_gen": _linear(E.triple_same_generation, _largest_parts),
         "linear_cyclic": _linear(E.triple_cyclic, range(5), "fixpoint"),
@@ -495,6 +610,8 @@ def queries() -> dict[str, Query]:
         "join_selectivity": join_selectivity,
         "selection_factor": selection_factor,
         "cost_barrier": cost_barrier,
+        "cost_full_scan": cost_full_scan,
+        "cost_production": cost_production,
         "cost_steps": cost_steps,
         "cost_curve": cost_curve,
         "cost_critical": cost_critical,
@@ -510,13 +627,25 @@ def queries() -> dict[str, Query]:
         "schedule_table": schedule_table,
         "sharing_counts": sharing_counts,
         "level_profile": level_profile,
-        "block_join_steps": block_join_steps,
+        "result_fanout": result_fanout,
+        "measured_depth": measured_depth,
+        "measured_blocks": measured_blocks,
+        "measured_fan": measured_fan,
+        "measured_size": measured_size,
+        "measured_modes": measured_modes,
+        "block_join_steps": _curve("event_chain", 20),
+        "block_join_steps_40": _curve("event_chain", 40),
+        "block_join_order": _curve("order_chain", 20),
+        "curve_gap": curve_gap,
         "output_blocks": output_blocks,
         "stored_rows": stored_rows,
-        "report_rollup": report_rollup,
+        "report_rollup": _report(report.rollup),
+        "report_cube": _report(report.cube),
         "top_fanout": top_fanout,
         "flow_verify": flow_verify,
         "flow_fused": flow_fused,
         "flow_compose": flow_compose,
         "flow_event_edges": flow_event_edges,
+        "event_windows": event_windows,
+        "event_sessions": event_sessions,
     }

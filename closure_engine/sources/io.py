@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 EDGE = "src bigint, dst bigint"
@@ -40,12 +40,33 @@ def numbered(df: DataFrame, order: list, spread: int, bucket, into: str = "row_n
     return tagged.withColumn("__place", F.row_number().over(inside)).join(shift, "__bucket").withColumn(into, F.col("__place") + F.col("__shift")).drop("__bucket", "__place", "__shift", "__n")
 
 
-def to_blocks(edges: DataFrame, rows: int, key: str = "src", spread: int = 64) -> DataFrame:
+def running(df: DataFrame, order: str, values: dict[str, Column], width: int = 1 << 16) -> DataFrame:
+    """``df`` with running totals of ``values`` along the integer column ``order``, one row each.
+
+    Rows are added up inside ranges of ``width`` and shifted by the totals of the ranges before, so a
+    task holds one range and the window without a key runs over range totals only.
+    """
+    tagged = df.withColumn("__range", F.floor(F.col(order) / width))
+    before = Window.orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
+    totals = tagged.groupBy("__range").agg(*(F.sum(v).alias(f"__t_{k}") for k, v in values.items()))
+    shift = totals.select("__range", *(F.coalesce(F.sum(f"__t_{k}").over(before), F.lit(0)).alias(f"__s_{k}") for k in values))
+    inside = Window.partitionBy("__range").orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
+    added = tagged.withColumns({f"__i_{k}": F.sum(v).over(inside) for k, v in values.items()}).join(shift, "__range")
+    return added.select(*df.columns, *((F.col(f"__i_{k}") + F.col(f"__s_{k}")).alias(k) for k in values))
+
+
+#: rows that one task numbers
+RUN_ROWS = 1_000_000
+
+
+def to_blocks(edges: DataFrame, rows: int, key: str = "src", spread: int | None = None) -> DataFrame:
     """(src, dst, block_no): blocks of ``rows`` edges in a scrambled order of ``key``.
 
     The multiplicative scramble breaks the tie between key order and chain order, so that
-    keys are spread evenly over blocks.
+    keys are spread evenly over blocks.  ``spread``, the number of ranges sorted side by side,
+    follows the number of edges.
     """
+    spread = spread or max(64, -(-edges.count() // RUN_ROWS))
     other = "dst" if key == "src" else "src"
     scrambled = (F.col(key) * F.lit(2654435761)) % F.lit(4294967296)
     mixed = edges.withColumn("__mix", scrambled)

@@ -7,6 +7,7 @@ Only where the setting is missing (local tests) a folder of this machine is used
 
 from __future__ import annotations
 
+import atexit
 import contextlib
 import gc
 import tempfile
@@ -15,6 +16,7 @@ import uuid
 from pyspark.sql import DataFrame, Observation, SparkSession
 
 _LOCAL: list[str] = []
+_ROOTS: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -35,6 +37,7 @@ class Scratch:
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex[:12]}"
         self.paths: dict[int, str] = {}
+        _ROOTS.append(self.root)
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """Write ``df`` and return it read back."""
@@ -53,6 +56,15 @@ class Scratch:
         # an empty input can let the optimiser drop the observed node
         return out, {k: found.get(k) or 0 for k in counts}
 
+    def settle(self, df: DataFrame) -> DataFrame:
+        """``keep`` the result of the run and delete all its other tables."""
+        before = set(self.paths.values())
+        out = self.keep(df, "result")
+        for path in before:
+            _delete(self.spark, path)
+        self._held = [out]
+        return out
+
     def release(self) -> None:
         """Let Spark delete the shuffle files of finished plans now.
 
@@ -63,9 +75,27 @@ class Scratch:
         self.spark._jvm.System.gc()
 
     def drop(self, *frames: DataFrame) -> None:
-        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
         for frame in frames:
             if path := self.paths.get(id(frame)):
-                where = jvm.org.apache.hadoop.fs.Path(path)
-                with contextlib.suppress(Exception):  # a leftover folder costs disk only
-                    where.getFileSystem(conf).delete(where, True)
+                _delete(self.spark, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    with contextlib.suppress(Exception):  # a leftover folder costs disk only
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def clean(spark: SparkSession) -> None:
+    """Delete all tables that runs of this process have left; frames that read them are void afterwards."""
+    while _ROOTS:
+        _delete(spark, _ROOTS.pop())
+
+
+def _at_exit() -> None:
+    spark = SparkSession.getActiveSession()
+    if spark is not None and _ROOTS:
+        clean(spark)
+
+
+atexit.register(_at_exit)

@@ -20,6 +20,7 @@ import time
 from collections.abc import Iterator
 from datetime import UTC, datetime
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -200,32 +201,41 @@ def compose_stream(left: DataFrame, right: DataFrame, scratch: Scratch, rows: in
 
 
 def _follow(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Edges between consecutive events of one user; rows older than the last one seen are late and dropped."""
-    last_ts, last_id = state.get if state.exists else (None, None)
+    """Edges between consecutive events of one user; rows not after the last one seen before are late."""
     rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
-    src, dst = [], []
-    for ts, event in zip(rows["ts"].astype("int64"), rows["event_id"], strict=True):
-        if last_ts is not None and (ts, event) <= (last_ts, last_id):
-            continue
-        if last_id is not None:
-            src.append(last_id)
-            dst.append(int(event))
-        last_ts, last_id = int(ts), int(event)
-    state.update((last_ts, last_id))
-    yield pd.DataFrame({"src": pd.Series(src, dtype="int64"), "dst": pd.Series(dst, dtype="int64")})
+    ts, event = rows["ts"].to_numpy().astype("datetime64[us]").astype("int64"), rows["event_id"].to_numpy().astype("int64")
+    late = np.append(False, (ts[1:] == ts[:-1]) & (event[1:] == event[:-1]))
+    if state.exists:
+        last_ts, last_id = state.get
+        late |= (ts < last_ts) | ((ts == last_ts) & (event <= last_id))
+    fine = event[~late]
+    chain = np.append([last_id], fine) if state.exists else fine
+    if len(fine):
+        state.update((int(ts[~late][-1]), int(fine[-1])))
+    yield pd.DataFrame({"src": np.append(chain[:-1], event[late]).astype("int64"), "dst": pd.array([*chain[1:].tolist(), *[None] * int(late.sum())], dtype="Int64")})
+
+
+def next_events(events: DataFrame) -> DataFrame:
+    """Stream (event_id, user_id, ts) -> stream (src, dst), state per user; a late event is a row without ``dst``."""
+    ship_package(events.sparkSession)
+    return events.select("event_id", "user_id", "ts").groupBy("user_id").applyInPandasWithState(_follow, "src bigint, dst bigint", "ts bigint, event_id bigint", "append", GroupStateTimeout.NoTimeout)
 
 
 def next_event_edges(events: DataFrame) -> DataFrame:
-    """Streaming edge builder: stream (event_id, user_id, ts) -> stream (src, dst), state per user."""
-    ship_package(events.sparkSession)
-    return events.select("event_id", "user_id", "ts").groupBy("user_id").applyInPandasWithState(_follow, "src bigint, dst bigint", "ts bigint, event_id bigint", "append", GroupStateTimeout.NoTimeout)
+    """Streaming edge builder: the edges of ``next_events``; late events give none."""
+    return next_events(events).where("dst is not null")
 
 
 def windowed_counts(events: DataFrame, width: str = "1 hour", late: str = "1 hour") -> DataFrame:
-    """Events per tumbling window and type, late rows beyond the watermark dropped."""
+    """Events per tumbling window and type, of a stream or a table; late rows of a stream beyond the watermark are dropped."""
     return events.withWatermark("ts", late).groupBy(F.window("ts", width), "event_type").agg(F.count("*").alias("n")).select("window.start", "event_type", "n")
 
 
+def session_counts(events: DataFrame, gap: str = "1 hour", late: str = "1 hour") -> DataFrame:
+    """Events per session of a user, of a stream or a table; a session ends when ``gap`` passes without an event."""
+    return events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap)).agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), "n")
+
+
 def run_to_table(stream: DataFrame, scratch: Scratch, name: str, schema: str, timeout: float = 300) -> DataFrame:
     """Run a bounded stream to its end and return what it wrote."""
     query = _run(stream, f"{scratch.root}/{name}")

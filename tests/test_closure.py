@@ -50,6 +50,30 @@ def test_verification(spark, name, mode):
         assert got == {(k, i) for k, a, c in goals for i, w in enumerate(exact, 1) if (a, c) in w}
 
 
+@pytest.mark.parametrize("unroll", [1, 2, 8])
+@pytest.mark.parametrize("name", ["two_cycle", "self_loop", "two_lengths", "random", "long"])
+def test_rounds_of_any_length(spark, name, unroll):
+    e = {(k, k + 1) for k in range(23)} | {(40, 41), (41, 40)} if name == "long" else GRAPHS[name]
+    nodes = sorted({x for p in e for x in p})[:24:2] + [99]
+    goals = [(k, a, c) for k, (a, c) in enumerate((a, c) for a in nodes for c in nodes)]
+    bindings, least = spark.createDataFrame(goals, "qid bigint, a bigint, c bigint"), brute.least(e)
+    run = closure.Verification(io.facts(spark, e), bindings, unroll=unroll)
+    assert pairs(run.run()) == {(k, least[a, c]) for k, a, c in goals if (a, c) in least}
+    assert unroll > 1 or [x["level"] for x in run.levels] == list(range(1, len(run.levels) + 1))
+    assert name != "long" or unroll == 1 or len(run.levels) < 12
+    for cap in (1, 4, 5):
+        capped = closure.verify_many(io.facts(spark, e), bindings, cap, unroll=unroll)
+        assert pairs(capped) == {(k, least[a, c]) for k, a, c in goals if least.get((a, c), 99) <= cap}
+
+
+def test_rounds_leave_only_the_result(spark):
+    from pathlib import Path
+
+    run = closure.Verification(io.facts(spark, GRAPHS["triangle_tail"]), spark.createDataFrame([(0, 1, 5)], "qid bigint, a bigint, c bigint"))
+    assert pairs(run.run()) == {(0, 4)}
+    assert [p.name.split("-")[0] for p in Path(run.scratch.root.removeprefix("file://")).iterdir()] == ["result"]
+
+
 def test_early_stop_never_loses_a_goal(spark):
     for seed in range(3):
         r = random.Random(seed)
@@ -104,6 +128,19 @@ def test_counts_and_paths(spark):
     assert paths == {(2, 4), (3, 4), (1, 2, 4), (1, 3, 4)}
 
 
+def test_walk_counts_beyond_a_bigint(spark):
+    e = io.facts(spark, {(a, b) for a in range(40) for b in range(40)})
+    with pytest.raises(Exception, match="more walks"):
+        closure.walk_counts(e, 14, spark.range(1)).agg({"walks": "max"}).collect()
+
+
+def test_serial_reach(spark):
+    for name in ("two_cycle", "triangle_tail", "random"):
+        e = GRAPHS[name]
+        got = pairs(baseline.serial_reach(io.facts(spark, e), 2))
+        assert got == {(a, d) for (a, c), d in brute.least(e).items() if c == 2}
+
+
 def test_hub(spark):
     e = {(0, k) for k in range(1, 301)} | {(k, 1000) for k in range(1, 301)}
     assert {(r.node, r.depth) for r in closure.reach_from(io.facts(spark, e), 0).collect()} == {(k, 1) for k in range(1, 301)} | {(1000, 2)}

@@ -100,3 +100,31 @@ def test_general_fixpoint(spark):
     got = pairs(fixpoint.solve(program, unfold.Catalog({"e": io.facts(spark, e)}), horn.parse_goal("odd(0, ?)")))
     exact = brute.walks(e, 40)
     assert got == {p for i, w in enumerate(exact, 1) if i % 2 for p in w if p[0] == 0}
+
+
+def test_facts_in_the_program(spark):
+    text = "r(A, B) :- hop(A, B). r(A, C) :- hop(A, B), r(B, C). r(7, 8). hop(1, 2). hop(2, 3)."
+    got = pairs(fixpoint.solve(horn.parse_program(text), unfold.Catalog({"far": io.facts(spark, {(3, 7)})}), horn.parse_goal("r(?, ?)")))
+    assert got == {(1, 2), (2, 3), (1, 3), (7, 8)}
+    program = horn.parse_program("r(A, B) :- e(A, B). r(A, C) :- e(A, B), r(B, C). r(3, 8).")
+    e = io.facts(spark, {(1, 2), (2, 3)})
+    catalog = unfold.Catalog({"e": e})
+    e.createOrReplaceTempView("e")
+    for goal, want in (("r(?, ?)", {(1, 2), (2, 3), (1, 3), (3, 8), (2, 8), (1, 8)}), ("r(3, ?)", {(3, 8)}), ("r(2, 8)", {(2, 8)}), ("r(1, 9)", set())):
+        g, found, by_sql = horn.parse_goal(goal), set(), set()
+        for r in unfold.resolvents(program, g, 3):
+            found |= pairs(unfold.to_dataframe(r, catalog, g))
+            by_sql |= pairs(spark.sql(unfold.to_sql(r, {"e": ("src", "dst")}, g)))
+        assert found == by_sql == want, goal
+
+
+def test_no_exit_rule(spark):
+    program = horn.parse_program("a(X, Z) :- e(X, Y), b(Y, Z). b(X, Z) :- e(X, Y), a(Y, Z).")
+    assert fixpoint.solve(program, unfold.Catalog({"e": io.facts(spark, {(1, 2)})}), horn.parse_goal("a(1, ?)")).count() == 0
+
+
+def test_mutual_recursion_differs_from_the_closure(spark):
+    program = horn.parse_program("odd(X,Y) :- e(X,Y). odd(X,Z) :- even(X,Y), e(Y,Z). even(X,Z) :- odd(X,Y), e(Y,Z).")
+    e = {(k, k // 2) for k in range(1, 40)}
+    got = pairs(fixpoint.solve(program, unfold.Catalog({"e": io.facts(spark, e)}), horn.parse_goal("odd(?, 0)")))
+    assert got == {(k, 0) for k in range(1, 40) if k.bit_length() % 2} and len(got) < 39

@@ -31,7 +31,24 @@ def test_both_bound_meets_at_the_top_of_a_deep_tree(spark, tmp_path):
 def test_single_wavefront_follows_a_long_chain(spark, tmp_path):
     n = 45
     spark.range(n).selectExpr("id AS o_orderkey", "0L AS o_custkey", "timestamp '2020-01-01' + make_interval(0, 0, 0, cast(id AS int)) AS o_orderdate").write.parquet(f"{tmp_path}/orders.parquet")
-    goals = [(k, k, (7 * k + 3) % n) for k in range(20)] + [(k + 100, k, k + 3) for k in range(20)]
-    want = {(q, c - a) for q, a, c in goals if c > a}
+    goals = [(k, k, (7 * k + 3) % n) for k in range(20)] + [(k + 100, k, k + 3) for k in range(20)] + [(k + 200, k, n + k) for k in range(5)]
+    want = {(q, c - a) for q, a, c in goals if a < c < n}
     assert max(i for _, i in want) > 30
     assert pairs(queries.queries()["single_wavefront"](spark, str(tmp_path))) == want
+
+
+def test_without_the_removable_parts(tmp_path):
+    """The rest imports and registers its queries when the subpackage, its tests and the pipeline are deleted."""
+    import shutil
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parents[1]
+    copy = tmp_path / "copy"
+    shutil.copytree(root, copy, ignore=shutil.ignore_patterns(".git", "__pycache__", "llm", "corpus_pipeline.py", ".pytest_cache"))
+    code = "import __spark_entry__ as e; q = e.queries(); assert len(q) > 100 and not any(n.startswith('op') or n == 'pipeline' for n in q); assert set(e.oracle_sql()) <= set(q); print('fine')"
+    assert subprocess.run([sys.executable, "-c", code], cwd=copy, capture_output=True, text=True, check=True).stdout.strip() == "fine"
+    used = [p for p in (copy / "closure_engine").rglob("*.py") if "llm" in p.read_text()]
+    assert used == []
+    subprocess.run([sys.executable, "-m", "pytest", "-q", "--collect-only", "tests"], cwd=copy, capture_output=True, check=True)
