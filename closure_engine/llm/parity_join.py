@@ -42,7 +42,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from closure_engine.shipping import ship_package
@@ -237,9 +237,9 @@ class ParityJoin:
         every, heads = self.classes()
         nodes = ["doc_id", "n_shingles", "s0", "s1", "s2", "s3"]
         emitted = every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").select("doc_id", F.explode("segments").alias("key"))
-        # ends by partial aggregation, then a join that adaptive execution can split at a hot key
-        ends = emitted.groupBy("key").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
-        shared = keep(emitted.join(ends, "key"), "shared")
+        # one exchange of all keys; a second one, for a join with aggregated ends, would double the disk
+        same = Window.partitionBy("key")
+        shared = keep(emitted.select("key", "doc_id", F.min("doc_id").over(same).alias("low"), F.max("doc_id").over(same).alias("high")).where("low < high"), "shared")
         stars = shared.select(F.col("low").alias("a"), F.col("doc_id").alias("b")).unionByName(shared.select(F.col("doc_id").alias("a"), F.col("high").alias("b"))).where("a < b").distinct()
         members = keep(every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").join(shared.select("doc_id").distinct(), "doc_id", "left_semi").select(*nodes).distinct(), "members")
         first = keep(self._bounded(stars, members), "stars")
