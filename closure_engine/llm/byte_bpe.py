@@ -24,7 +24,7 @@ import base64
 import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import lru_cache
+from functools import cached_property, lru_cache
 from itertools import chain
 
 import numpy as np
@@ -42,7 +42,8 @@ from .textkit import buffers, chunks, settled, spans
 
 WIDE = 128
 CACHE = 3 << 16
-PASS_BYTES = 1 << 21
+PASS_BYTES = 1 << 19
+LEAVES = 1 << 18  # of trees that lie side by side
 NONE = np.iinfo(np.int64).max
 
 
@@ -60,12 +61,16 @@ class Merges:
         self.size = max(ranks.values()) + 1
         self.token: dict[int, bytes] = {r: t for t, r in ranks.items()}
         self.byte = np.array([ranks[bytes([b])] for b in range(256)], dtype=np.int64)
-        pairs = {ranks[t[:k]] * self.size + ranks[t[k:]]: r for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks}
-        self.pairs = pairs
-        keys = np.array(sorted(pairs), dtype=np.int64)
-        self.keys, self.rank_of = keys, np.array([pairs[k] for k in keys.tolist()], dtype=np.int64)
+        pairs = np.array([(ranks[t[:k]] * self.size + ranks[t[k:]], r) for t, r in ranks.items() for k in range(1, len(t)) if t[:k] in ranks and t[k:] in ranks], dtype=np.int64)
+        pairs = pairs[np.argsort(pairs[:, 0])]
+        self.keys, self.rank_of = np.ascontiguousarray(pairs[:, 0]), np.ascontiguousarray(pairs[:, 1])
         self.of_bytes = self.look(np.repeat(self.byte, 256), np.tile(self.byte, 256))
 
+    @cached_property
+    def pairs(self) -> dict[int, int]:
+        """The pair table for scalar code; made when a long piece comes."""
+        return dict(zip(self.keys.tolist(), self.rank_of.tolist(), strict=True))
+
     def look(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         """Rank of each pair, NONE where the tokens do not join."""
         key = left * self.size + right
@@ -234,8 +239,9 @@ class Codec:
         low = 1
         while low < WIDE:  # pieces of low + 1 to 2 * low bytes have trees of one height
             group = open_[(length[open_] > low) & (length[open_] <= 2 * low)]
-            for lo in range(0, len(group), 1 << 14):
-                part = group[lo : lo + (1 << 14)]
+            rows = LEAVES // (2 * low)
+            for lo in range(0, len(group), rows):
+                part = group[lo : lo + rows]
                 ids, count[part] = encode_side_by_side(raw, offsets[part], length[part], self.merges)
                 parts.append(ids)
                 owner.append(part)
