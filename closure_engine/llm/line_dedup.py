@@ -56,7 +56,7 @@ FAN_IN = 256  # counter tables that one task adds up
 LEVELS = 6  # rarity levels per doubling of the count
 BUCKET = 1 << 21  # occurrences of a word beyond which its bucket is cut
 WORDS_PER_PART = 2_000_000
-FLUSH = 600_000
+FLUSH = 400_000
 SMALL = 512
 SKETCH_WORDS = 8
 BITS = [f"s{k}" for k in range(SKETCH_WORDS)]
