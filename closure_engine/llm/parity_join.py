@@ -19,7 +19,9 @@ the next band, in that one too.
 leaves the empty ones out: differing non-empty segments each cost an element, so one of
 its non-empty segments must be equal.  Without enough of them it emits all.
 
-*Hot buckets.*  Equal sets are one class, with the smallest id as representative.  A
+*Hot buckets.*  Equal sets are one class, with the smallest id as representative.  The
+ends of the few keys that hold a notable share of all rows are found by partial
+aggregation, and their rows are dealt by document; all others share a window.  A
 bucket of representatives is first joined as two stars, to its smallest and its largest
 member.  Links found make components; only buckets that still hold several components
 are joined in full, and only across components, under size and Hamming bounds.  No
@@ -57,6 +59,9 @@ _TO_SEGMENT = np.uint64(0xA0761D6478BD642F)
 _TO_WORD = np.uint64(0xE7037ED1A0B428DB)
 _TO_WIDE = np.uint64(0x8EBC6AF09C88C6E3)
 WIDE_WORDS = 32
+CELLS = 1 << 14
+#: keys with at most so many rows are never worth splitting
+FREQUENT = 256
 
 
 class Layout:
@@ -228,6 +233,21 @@ class ParityJoin:
         heads = self.scratch.keep(every.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("head")), "heads")
         return every, heads
 
+    def _frequent(self, every: DataFrame, heads: DataFrame) -> DataFrame:
+        """(key, low, high) of the keys that hold over ``4 / CELLS`` of all rows.
+
+        So they are fewer than ``CELLS / 4`` at any size of the input, which bounds the broadcast.
+        Counts by cell tell where such keys can be; only those cells are counted by key.
+        """
+        usable = every.where("n_shingles > 0 and doc_id is not null").select("doc_id", F.explode("segments").alias("key"))
+        usable = usable.withColumn("cell", F.pmod(F.xxhash64("key"), F.lit(CELLS)))
+        cells, seen = self.scratch.keep_counted(usable.groupBy("cell").agg(F.count("*").alias("n")), "cells", total=F.sum("n"))
+        least = max(FREQUENT, 4 * seen["total"] // CELLS)
+        rows = usable.join(F.broadcast(cells.where(F.col("n") > least).select("cell")), "cell", "left_semi")
+        rows = rows.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi")
+        ends = rows.groupBy("key").agg(F.count("*").alias("n"), F.min("doc_id").alias("low"), F.max("doc_id").alias("high"))
+        return self.scratch.keep(ends.where(F.col("n") > least).select("key", "low", "high"), "frequent")
+
     def run(self) -> tuple[DataFrame, DataFrame]:
         """(doc_id, n_shingles, head, component_id) per document row; links (a, b) between heads.
 
@@ -237,9 +257,13 @@ class ParityJoin:
         every, heads = self.classes()
         nodes = ["doc_id", "n_shingles", "s0", "s1", "s2", "s3"]
         emitted = every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").select("doc_id", F.explode("segments").alias("key"))
+        frequent = F.broadcast(self._frequent(every, heads))
         # one exchange of all keys; a second one, for a join with aggregated ends, would double the disk
-        same = Window.partitionBy("key")
-        shared = keep(emitted.select("key", "doc_id", F.min("doc_id").over(same).alias("low"), F.max("doc_id").over(same).alias("high")).where("low < high"), "shared")
+        part = F.when(F.col("often"), F.pmod(F.xxhash64("doc_id"), F.lit(CELLS))).otherwise(0).cast("int")
+        dealt = emitted.join(frequent.select("key", F.lit(True).alias("often")), "key", "left").select("key", "doc_id", part.alias("part"))
+        same = Window.partitionBy("key", "part")
+        ends = dealt.select("key", "doc_id", F.min("doc_id").over(same).alias("first"), F.max("doc_id").over(same).alias("last")).join(frequent, "key", "left")
+        shared = keep(ends.select("key", "doc_id", F.coalesce("low", "first").alias("low"), F.coalesce("high", "last").alias("high")).where("low < high"), "shared")
         stars = shared.select(F.col("low").alias("a"), F.col("doc_id").alias("b")).unionByName(shared.select(F.col("doc_id").alias("a"), F.col("high").alias("b"))).where("a < b").distinct()
         members = keep(every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").join(shared.select("doc_id").distinct(), "doc_id", "left_semi").select(*nodes).distinct(), "members")
         first = keep(self._bounded(stars, members), "stars")

@@ -69,6 +69,28 @@ def test_parity_join(spark, width, num):
     assert [got[i].n_shingles for i in range(len(texts))] == [len(H.shingles(t, width)) for t in texts]
 
 
+@pytest.mark.parametrize("often", [0, 3, 20])
+def test_parity_join_with_frequent_keys(spark, monkeypatch, often):
+    monkeypatch.setattr(parity_join, "FREQUENT", often)
+    texts = H.corpus(11, 80)
+    got = {r.doc_id: r.component_id for r in parity_join.jaccard_components(H.frame(spark, texts), 3, 80, 100).collect()}
+    assert [got[i] for i in range(len(texts))] == H.jaccard_components(texts, 3, 80, 100)
+
+
+def test_frequent_keys_and_their_ends(spark, monkeypatch):
+    monkeypatch.setattr(parity_join, "FREQUENT", 2)
+    texts = H.corpus(3, 60)
+    join = parity_join.ParityJoin(H.frame(spark, texts), 3, 80, 100)
+    every, heads = join.classes()
+    reps = {r["head"] for r in heads.collect()}
+    by_key = {}
+    for r in every.collect():
+        for key in r.segments if r.doc_id in reps and r.n_shingles else ():
+            by_key.setdefault(key, []).append(r.doc_id)
+    want = {(k, min(ids), max(ids)) for k, ids in by_key.items() if len(ids) > 2}
+    assert want and {tuple(r) for r in join._frequent(every, heads).collect()} == want
+
+
 def test_parity_join_keeps_one_of_a_group(spark):
     texts = [*(f"{'common words in one long sentence that is repeated here ' * 3}{k}" for k in range(30)), None, "", "alone"]
     df = H.frame(spark, texts)
