@@ -204,7 +204,7 @@ class ParityJoin:
         return (na * den >= nb * num) & (nb * den >= na * num) & (apart * (den + num) <= (na + nb) * (den - num))
 
     def _verify(self, pairs: DataFrame) -> DataFrame:
-        """The candidate pairs (a, b) whose sets reach the threshold."""
+        """The candidate pairs (a, b) whose sets reach the threshold; pairs of repeated ids may repeat."""
         needed = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "needed")
         sets = self.documents.mapInArrow(settled(_sets(self.width, bits.tables(needed, bits.ID_CELL)[0])), "doc_id long, n long, sketch array<long>, shingles array<long>")
         sets = self.scratch.keep(sets.join(needed, "doc_id", "left_semi"), "sets")
@@ -213,8 +213,9 @@ class ParityJoin:
         one = sets.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
         two = sets.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
         apart = F.aggregate(F.zip_with("sa", "sb", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda t, x: t + x)
-        close = pairs.join(one, "a").join(two, "b").where(apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num)).select("a", "b").distinct()
-        pairs = self.scratch.keep(close, "close")
+        close = pairs.join(one, "a").join(two, "b").where(apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num)).select("a", "b")
+        # distinct on what was written: behind the join it would keep a hub's rows in one task
+        pairs = self.scratch.keep(close, "close").distinct()
         left = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
         right = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
         common = F.size(F.array_intersect("x", "y"))
@@ -224,7 +225,6 @@ class ParityJoin:
             .select("a", "b", common.alias("common"), (F.size("x") + F.size("y") - common).alias("united"))
             .where(F.col("common") * self.layout.den >= F.col("united") * self.layout.num)
             .select("a", "b")
-            .distinct()
         )
 
     def classes(self) -> tuple[DataFrame, DataFrame]:
@@ -288,12 +288,13 @@ class ParityJoin:
             .select("doc_id", "n_shingles", *(F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), c).alias(n) for c, n in ((F.col("head"), "head"), (F.coalesce("component", "head"), "component"))))
             .select("doc_id", "n_shingles", F.coalesce("head", "doc_id").alias("head"), F.coalesce("component", "doc_id").alias("component_id"))
         )
-        return rows, linked
+        return rows, linked.distinct()
 
     def _bounded(self, pairs: DataFrame, members: DataFrame) -> DataFrame:
+        """The pairs within the bounds; those of ids with several texts may repeat."""
         left = members.select(*(F.col(c).alias(c) for c in members.columns)).alias("p")
         right = members.alias("q")
-        return pairs.join(left, F.col("a") == F.col("p.doc_id")).join(right, F.col("b") == F.col("q.doc_id")).where(self._pair_filter("p", "q")).select("a", "b").distinct()
+        return pairs.join(left, F.col("a") == F.col("p.doc_id")).join(right, F.col("b") == F.col("q.doc_id")).where(self._pair_filter("p", "q")).select("a", "b")
 
 
 def jaccard_components(documents: DataFrame, width: int = 5, num: int = 80, den: int = 100) -> DataFrame:
