@@ -204,7 +204,7 @@ class ParityJoin:
         return (na * den >= nb * num) & (nb * den >= na * num) & (apart * (den + num) <= (na + nb) * (den - num))
 
     def _verify(self, pairs: DataFrame) -> DataFrame:
-        """The candidate pairs (a, b) whose sets reach the threshold; pairs of repeated ids may repeat."""
+        """The candidate pairs (a, b) whose sets reach the threshold, as a table; pairs of repeated ids may repeat."""
         needed = self.scratch.keep(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "needed")
         sets = self.documents.mapInArrow(settled(_sets(self.width, bits.tables(needed, bits.ID_CELL)[0])), "doc_id long, n long, sketch array<long>, shingles array<long>")
         sets = self.scratch.keep(sets.join(needed, "doc_id", "left_semi"), "sets")
@@ -215,22 +215,32 @@ class ParityJoin:
         apart = F.aggregate(F.zip_with("sa", "sb", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda t, x: t + x)
         close = pairs.join(one, "a").join(two, "b").where(apart * (den + num) <= (F.col("na") + F.col("nb")) * (den - num)).select("a", "b")
         # distinct on what was written: behind the join it would keep a hub's rows in one task
-        pairs = self.scratch.keep(close, "close").distinct()
+        close = self.scratch.keep(close, "close")
+        pairs = close.distinct()
         left = sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("x"))
         right = sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("y"))
         common = F.size(F.array_intersect("x", "y"))
-        return (
+        reached = (
             pairs.join(left, "a")
             .join(right, "b")
             .select("a", "b", common.alias("common"), (F.size("x") + F.size("y") - common).alias("united"))
             .where(F.col("common") * self.layout.den >= F.col("united") * self.layout.num)
             .select("a", "b")
         )
+        linked = self.scratch.keep(reached, "linked")
+        self.scratch.drop(needed, sets, close)
+        self.scratch.release()
+        return linked
 
     def classes(self) -> tuple[DataFrame, DataFrame]:
-        """(all signatures, smallest id of each class of equal sets)."""
-        every = self.scratch.keep(self.documents.mapInArrow(settled(_signatures(self.width, self.layout)), SIGNATURE), "signatures")
-        heads = self.scratch.keep(every.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("head")), "heads")
+        """(all signatures, smallest id of each class of equal sets).
+
+        The segments would take about the space of the texts, and their exchange takes it again.
+        So they are not stored but made anew by every reader; ``self.nodes`` has the rest as a table.
+        """
+        every = self.documents.mapInArrow(settled(_signatures(self.width, self.layout)), SIGNATURE)
+        self.nodes = self.scratch.keep(every.drop("segments"), "nodes")
+        heads = self.scratch.keep(self.nodes.where("n_shingles > 0 and doc_id is not null").groupBy("d1", "d2").agg(F.min("doc_id").alias("head")), "heads")
         return every, heads
 
     def _frequent(self, every: DataFrame, heads: DataFrame) -> DataFrame:
@@ -254,22 +264,24 @@ class ParityJoin:
         The links are enough to connect each component, not all links inside it.
         """
         keep = self.scratch.keep
-        every, heads = self.classes()
+        self.scratch.release()  # what the caller's own exchanges have left
+        signatures, heads = self.classes()
+        every = self.nodes
         nodes = ["doc_id", "n_shingles", "s0", "s1", "s2", "s3"]
-        emitted = every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").select("doc_id", F.explode("segments").alias("key"))
-        frequent = F.broadcast(self._frequent(every, heads))
+        emitted = signatures.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").select("doc_id", F.explode("segments").alias("key"))
+        frequent = F.broadcast(self._frequent(signatures, heads))
         # one exchange of all keys; a second one, for a join with aggregated ends, would double the disk
         part = F.when(F.col("often"), F.pmod(F.xxhash64("doc_id"), F.lit(CELLS))).otherwise(0).cast("int")
         dealt = emitted.join(frequent.select("key", F.lit(True).alias("often")), "key", "left").select("key", "doc_id", part.alias("part"))
         same = Window.partitionBy("key", "part")
         ends = dealt.select("key", "doc_id", F.min("doc_id").over(same).alias("first"), F.max("doc_id").over(same).alias("last")).join(frequent, "key", "left")
         shared = keep(ends.select("key", "doc_id", F.coalesce("low", "first").alias("low"), F.coalesce("high", "last").alias("high")).where("low < high"), "shared")
+        self.scratch.release()
         stars = shared.select(F.col("low").alias("a"), F.col("doc_id").alias("b")).unionByName(shared.select(F.col("doc_id").alias("a"), F.col("high").alias("b"))).where("a < b").distinct()
         members = keep(every.join(heads.select(F.col("head").alias("doc_id")), "doc_id", "left_semi").join(shared.select("doc_id").distinct(), "doc_id", "left_semi").select(*nodes).distinct(), "members")
         first = keep(self._bounded(stars, members), "stars")
         self.scratch.release()
-        linked = keep(self._verify(first), "linked")
-        self.scratch.release()
+        linked = self._verify(first)
         found = components(linked, self.scratch)
         placed = shared.select("key", "doc_id").join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         several = placed.groupBy("key").agg(F.min("component").alias("one"), F.max("component").alias("other")).where("one < other").select("key")
@@ -280,6 +292,8 @@ class ParityJoin:
         if pairs.limit(1).count():
             linked = keep(linked.unionByName(self._verify(pairs)), "linked")
             found = components(linked, self.scratch)
+        self.scratch.drop(shared, members, first, open_, pairs)
+        self.scratch.release()
         place = found.select(F.col("node").alias("head"), "component")
         rows = (
             every.select("doc_id", "n_shingles", "d1", "d2")

@@ -186,6 +186,32 @@ def test_pipeline_with_odd_rows(spark, tmp_path):
     assert P.run(spark, f"{tmp_path}/none").count() == 0
 
 
+def test_parity_join_stores_no_segments_and_leaves_little(spark, monkeypatch):
+    """No table of the join holds the segments, and only those that its result reads are left."""
+    rng = random.Random(5)
+    texts = [" ".join(rng.choices("abcdefghijklmnop", k=60)) for _ in range(30)]
+    texts += [t + " z" for t in texts[:10]]
+    join = parity_join.ParityJoin(H.frame(spark, texts), 3, 80, 100)
+    stored, keep, deleted = {}, join.scratch.keep, set()
+    drop = join.scratch.drop
+
+    def watch(df, name):
+        stored[name] = df.columns
+        return keep(df, name)
+
+    def watch_drop(*frames):
+        deleted.update(join.scratch.paths[id(f)].rsplit("/", 1)[1].rsplit("-", 1)[0] for f in frames if id(f) in join.scratch.paths)
+        drop(*frames)
+
+    monkeypatch.setattr(join.scratch, "keep", watch)
+    monkeypatch.setattr(join.scratch, "drop", watch_drop)
+    rows, links = join.run()
+    assert not any("segments" in columns for columns in stored.values())
+    assert {"needed", "sets", "close", "shared", "members", "stars", "open", "across"} <= deleted
+    assert {(r.doc_id, r.component_id) for r in rows.collect() if r.doc_id != r.component_id} == {(30 + k, k) for k in range(10)}
+    assert links.count() == 10
+
+
 def test_near_duplicate_stage_on_planted_copies(spark, sf):
     import corpus_pipeline as P
 
