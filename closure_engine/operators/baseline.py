@@ -124,11 +124,12 @@ def squaring(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
 
 
 def recursive_cte(edges: DataFrame, max_depth: int) -> DataFrame:
-    """(src, dst): closure by a SQL recursive query.  Spark offers UNION ALL only, so a depth cap ends it."""
+    """(src, dst): closure by a SQL recursive query.  Spark offers UNION ALL only, so a depth cap ends it, and
+    stops a recursion at a million rows unless all are asked for."""
     view = "closure_engine_cte_edges"
     edges.createOrReplaceTempView(view)
     return edges.sparkSession.sql(
         f"""WITH RECURSIVE r(src, dst, depth) AS (
               SELECT src, dst, 1 FROM {view} UNION ALL SELECT r.src, e.dst, depth + 1 FROM r JOIN {view} e ON r.dst = e.src WHERE depth < {int(max_depth)})
-            SELECT DISTINCT src, dst FROM r"""
+            SELECT DISTINCT src, dst FROM (SELECT src, dst FROM r LIMIT ALL)"""
     )
